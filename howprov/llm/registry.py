@@ -6,12 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import licenses, linededup, mixing, quality
+from . import licenses, linededup, mixing, neardup, quality
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_mixing": mixing.op1_mixing,
+    "op2_near_duplicates": neardup.op2_near_duplicates,
     "op4_quality_rules": quality.op4_quality_rules,
     "op5_license_scan": licenses.op5_license_scan,
     "op10_line_dedup": linededup.op10_line_dedup,
 }
-SQL: dict[str, str] = {"op1_mixing": mixing.OP1_SQL, "op5_license_scan": licenses.OP5_SQL, "op10_line_dedup": linededup.OP10_SQL}
+SQL: dict[str, str] = {"op1_mixing": mixing.OP1_SQL, "op2_near_duplicates": neardup.OP2_SQL, "op5_license_scan": licenses.OP5_SQL, "op10_line_dedup": linededup.OP10_SQL}
