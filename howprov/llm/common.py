@@ -86,3 +86,8 @@ def running_start(df: DataFrame, group: list[str], order: Column, ties: list[str
     if dense:
         joined = joined.withColumn(dense, (F.col("_nbase") + F.col("_nin")).cast("long"))
     return joined.drop("_o", "_b", "_b2", "_in", "_nin", "_base", "_nbase", *[f"_g{i}" for i in range(len(group))])
+
+
+def bounded(df: DataFrame, rows: int = 100_000) -> DataFrame:
+    """A written table of one row per group, with a broadcast hint when its counted size is under ``rows``; without it the planner decides."""
+    return F.broadcast(df) if df.count() <= rows else df

@@ -18,7 +18,7 @@ from itertools import combinations_with_replacement
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import SPACES, cut, table, words
+from .common import SPACES, bounded, cut, table, words
 
 P = 5
 #: Median and 0.99999 quantile of the chi-square law with five degrees of freedom.
@@ -92,16 +92,16 @@ def _inverse(moments: DataFrame) -> DataFrame:
 def estimates(rows: DataFrame, half: float = 0.75, steps: int = 3, min_rows: int = 50) -> DataFrame:
     """rows: g (group) and x0..x4. Per group with ``min_rows`` rows: m_i, q_ij and ``scale``, the factor that makes distances chi-square."""
     enough = rows.groupBy("g").agg(F.count(F.lit(1)).alias("n"), *[F.percentile_approx(x, 0.5, 2000).alias(f"m{i}") for i, x in enumerate(X)]).where(F.col("n") >= min_rows)
-    centre = cut(enough.drop("n"), "mcd-centre")
+    centre = bounded(cut(enough.drop("n"), "mcd-centre"))
     spread = rows.join(centre, "g").groupBy("g").agg(*[F.first(f"m{i}").alias(f"m{i}") for i in range(P)], *[(1.4826 * F.percentile_approx(F.abs(F.col(x) - F.col(f"m{i}")), 0.5, 2000) + FLOORS[i]).alias(f"s{i}") for i, x in enumerate(X)])
-    now, inverse = cut(spread, "mcd-start"), False
+    now, inverse = bounded(cut(spread, "mcd-start")), False
     for _ in range(steps):
         far = rows.join(now, "g").select("g", *X, _distance(inverse).alias("d"))
         near = far.groupBy("g").agg(F.percentile_approx("d", half, 2000).alias("t"))
-        kept = far.join(cut(near, "mcd-near"), "g").where("d <= t")
+        kept = far.join(bounded(cut(near, "mcd-near")), "g").where("d <= t")
         sums = kept.groupBy("g").agg(F.count(F.lit(1)).alias("n"), *[F.avg(X[i]).alias(f"m{i}") for i in range(P)], *[F.covar_pop(X[i], X[j]).alias(f"k{i}{j}") for i, j in PAIRS])
         full = sums.select("g", *[f"m{i}" for i in range(P)], *[(F.col(f"k{i}{j}") + (FLOORS[i] ** 2 if i == j else 0.0)).alias(f"c{i}{j}") for i, j in PAIRS])
-        now, inverse = cut(_inverse(full), "mcd-step"), True
+        now, inverse = bounded(cut(_inverse(full), "mcd-step")), True
     far = rows.join(now, "g").select("g", _distance(True).alias("d"))
     middle = far.groupBy("g").agg(F.percentile_approx("d", 0.5, 2000).alias("mid"))
     return cut(now.join(middle, "g").withColumn("scale", CHI_MEDIAN / F.greatest("mid", F.lit(CHI_MEDIAN))).drop("mid"), "mcd-fit")
@@ -115,7 +115,7 @@ def judge(docs: DataFrame, cutoff: float = CUTOFF, half: float = 0.75, steps: in
     groups = F.array(F.concat_ws("\x1f", F.lit("2"), "lang", "source"), F.concat_ws("\x1f", F.lit("1"), "lang"), F.lit("0"))
     rows = stats.where(~F.col("base_failed")).select(F.explode(groups).alias("g"), *X)
     fit = estimates(rows, half, steps, min_rows)
-    known = fit.select(F.col("g").alias("_g"), *[c for c in fit.columns if c != "g"])
+    known = bounded(fit).select(F.col("g").alias("_g"), *[c for c in fit.columns if c != "g"])
     at = stats
     for k, key in enumerate((F.concat_ws("\x1f", F.lit("2"), "lang", "source"), F.concat_ws("\x1f", F.lit("1"), "lang"), F.lit("0"))):
         met = at.withColumn("_k", key).join(known, F.col("_k") == F.col("_g"), "left")
