@@ -19,7 +19,7 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import cut, table
@@ -28,7 +28,7 @@ from .components import components
 BANDS, ROWS = 30, 5
 #: So many distinct words are hashed from memory in a worker; the table is emptied beyond.
 CACHED = 300_000
-#: Hubs that a bucket gets in each later round.
+#: Hubs that a bucket gets in its second round; each later one has four times as many.
 HUBS = 16
 U64 = np.uint64
 
@@ -131,11 +131,8 @@ def full_sets(docs: DataFrame, k: int) -> DataFrame:
     return docs.mapInArrow(run, "v long, hashes array<long>")
 
 
-def _confirmed(edges: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
-    """The a, b of ``edges`` whose sets reach the threshold; texts are read again for the documents named only."""
-    edges = cut(edges, "candidates")
-    named = edges.select(F.col("a").alias("doc_id")).unionByName(edges.select(F.col("b").alias("doc_id"))).distinct()
-    sets = cut(full_sets(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(named, "doc_id", "left_semi"), k), "sets")
+def _confirmed(edges: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The a, b of ``edges`` whose sets reach the threshold."""
     one = edges.join(sets.select(F.col("v").alias("b"), F.col("hashes").alias("hb")), "b")
     two = one.join(sets.select(F.col("v").alias("a"), F.col("hashes").alias("ha")), "a")
     common = two.select("a", "b", F.size(F.array_intersect("ha", "hb")).cast("long").alias("c"), (F.size("ha") + F.size("hb")).cast("long").alias("t"))
@@ -151,8 +148,10 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     heads = cut(members.groupBy("key").agg(F.min("v").alias("hub"), F.min_by("n", "v").alias("hub_n"), F.count(F.lit(1)).alias("size")).where("size > 1").drop("size"), "hubs")
     near = f"100 * least(n, hub_n) >= {percent} * greatest(n, hub_n)"
     members = cut(members.join(heads, "key").where("v <> hub").select("key", "v", "n", "hub", "hub_n"), "members")
-    links = _confirmed(members.where(near).select(F.col("hub").alias("a"), F.col("v").alias("b")).distinct(), docs, k, percent)
-    labels = components(links)
+    named = members.select(F.col("v").alias("doc_id")).unionByName(heads.select(F.col("hub").alias("doc_id"))).distinct()
+    sets = cut(full_sets(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(named, "doc_id", "left_semi"), k), "sets")
+    links = _confirmed(members.where(near).select(F.col("hub").alias("a"), F.col("v").alias("b")).distinct(), sets, percent)
+    labels, hubs_each = components(links), HUBS
     members = members.select("key", "v", "n")
     while True:  # what is left of each bucket: members that haven't been its hub, in more than one component
         named = members.join(labels, F.col("v") == F.col("vertex"), "left").select("key", "v", "n", F.coalesce("component", "v").alias("c"))
@@ -160,14 +159,16 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
         named = cut(named.join(cut(mixed, "mixed"), "key"), "unresolved")
         if named.isEmpty():
             break
-        groups = named.groupBy("key", "c").agg(F.count(F.lit(1)).alias("size"))
-        rarest = groups.groupBy("key").agg(F.min(F.struct("size", "c")).alias("least")).select("key", F.col("least.c").alias("c"))
-        some = named.join(rarest, ["key", "c"]).groupBy("key").agg(F.slice(F.sort_array(F.collect_set(F.struct(F.col("v").alias("hub"), F.col("n").alias("hub_n"), F.col("c").alias("hub_c")))), 1, HUBS).alias("hubs"))
-        hubs = cut(some.select("key", F.explode("hubs").alias("h")).select("key", "h.*"), "next-hubs")
+        largest = named.groupBy("key", "c").agg(F.count(F.lit(1)).alias("size")).groupBy("key").agg(F.max(F.struct("size", "c")).alias("most")).select("key", F.col("most.c").alias("main"))
+        others = named.join(largest, "key").where("c <> main").withColumn("nth", F.row_number().over(Window.partitionBy("key").orderBy("v"))).where(F.col("nth") <= hubs_each)
+        hubs = cut(others.select("key", F.col("v").alias("hub"), F.col("n").alias("hub_n"), F.col("c").alias("hub_c")), "next-hubs")
         pairs = named.join(hubs, "key").where("c <> hub_c").where(near).select(F.least("hub", "v").alias("a"), F.greatest("hub", "v").alias("b")).distinct()
-        links = cut(links.unionByName(_confirmed(pairs, docs, k, percent)), "all-links")
-        labels = components(links)
+        found = _confirmed(pairs, sets, percent)
+        if not found.isEmpty():
+            links = cut(links.unionByName(found), "all-links")
+            labels = components(links)
         members = cut(named.join(hubs.select("key", F.col("hub").alias("v")), ["key", "v"], "left_anti").select("key", "v", "n"), "members")
+        hubs_each *= 4
     own = classes.select("d1", "d2", "v").join(labels, F.col("v") == F.col("vertex"), "left").select("d1", "d2", F.coalesce("component", "v").alias("c"))
     out = rows.drop("bands").join(cut(own, "class-components"), ["d1", "d2"], "left")
     shared = out.withColumn("component_id", F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "doc_id")))
