@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import atexit
+import sys
 import tempfile
+import types
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -91,3 +93,8 @@ def running_start(df: DataFrame, group: list[str], order: Column, ties: list[str
 def bounded(df: DataFrame, rows: int = 100_000) -> DataFrame:
     """A written table of one row per group, with a broadcast hint when its counted size is under ``rows``; without it the planner decides."""
     return F.broadcast(df) if df.count() <= rows else df
+
+
+def worker_state() -> dict:
+    """A dict that lives as long as the Python process: what one task has learned, such as ids of words, serves the next."""
+    return sys.modules.setdefault("howprov_worker_state", types.ModuleType("howprov_worker_state")).__dict__

@@ -8,8 +8,8 @@ sequence may run over: the overhang is cut off. Overhangs and items under one gr
 Only the last sequence of each of these strings is padded.
 
 The program sees at most capacity / grain numbers, so the driver's work doesn't grow with the input. Ranks and strings are
-made in bins of bounded size. Null text is empty and has just the end id. Rows with the same doc_id and
-text are packed as often as they occur; a null doc_id is a value like any other. An empty table has no pieces.
+made in bins of bounded size. Null text is empty and has just the end id. Rows with the same doc_id
+are packed as often as they occur; a null doc_id is a value like any other. An empty table has no pieces.
 """
 
 from __future__ import annotations
@@ -22,18 +22,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import cut, running_start, table
+from .common import cut, running_start, table, worker_state
 
 CAPACITY, GRAIN, END_ID = 4096, 32, 2
 TOKENIZER = "word_bpe_49k.json"
 #: So many distinct words keep their ids in a worker's memory; the table is emptied beyond.
-CACHED = 400_000
+CACHED = 500_000
 #: About so many tokens go into one string of overhangs.
 STRING_TOKENS = 64 * CAPACITY
 
 
-class _Ids(dict):
-    """Ids of a white-space-free word as little-endian 32-bit bytes; merges never cross white space, so texts are their words' ids in turn."""
+class WordIds(dict):
+    """Ids of white-space-free words as little-endian bytes; merges never cross white space, so a text's ids are its words' ids in turn."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -41,21 +41,36 @@ class _Ids(dict):
         super().__init__()
         self.encode = Tokenizer.from_file(path).encode
 
-    def __missing__(self, word: bytes) -> bytes:
-        ids = self[word] = np.array(self.encode(word.decode(), add_special_tokens=False).ids, "<u4").tobytes()
-        return ids
+    def learn(self, new: list[bytes]) -> None:
+        """Many new words in one call: each id belongs to the word that its offset lies in."""
+        texts = [w.decode() for w in new]
+        encoding = self.encode(" ".join(texts), add_special_tokens=False)
+        ends = np.cumsum([len(t) + 1 for t in texts])
+        owner = np.searchsorted(ends, np.fromiter((a for a, _ in encoding.offsets), np.int64, len(encoding.ids)), "right")
+        at = np.searchsorted(owner, np.arange(len(new) + 1)) * 4
+        data = np.array(encoding.ids, "<u4").tobytes()
+        self.update(zip(new, (data[a:b] for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)), strict=True))
 
 
 def document_ids(path: str):
-    """A function from a text's UTF-8 bytes (or None) to the bytes of its ids and the end id."""
-    words, end = _Ids(path), np.array([END_ID], "<u4").tobytes()
-
-    def one(text: bytes | None) -> bytes:
-        if len(words) > CACHED:
-            words.clear()
-        return b"".join(map(words.__getitem__, text.split())) + end if text else end
-
-    return one
+    """A function from many texts' UTF-8 bytes (or None) to the bytes of their ids and the end id."""
+    words, end = worker_state().setdefault(("word ids", path), None) or WordIds(path), np.array([END_ID], "<u4").tobytes()
+    worker_state()["word ids", path] = words
+
+    def many(texts: list[bytes | None]) -> list[bytes]:
+        split = [t.split() if t else [] for t in texts]
+        out = []
+        for i in range(0, len(split), 200):
+            new = set().union(*split[i : i + 200]).difference(words)
+            if len(words) + len(new) > CACHED:
+                words.clear()
+                new = set().union(*split[i : i + 200])
+            if new:
+                words.learn(list(new))
+            out += [b"".join(map(words.__getitem__, t)) + end for t in split[i : i + 200]]
+        return out
+
+    return many
 
 
 def _tokenizer_path(name: str) -> str:
@@ -66,17 +81,20 @@ def _tokenizer_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-def lengths(docs: DataFrame, tokenizer: str) -> DataFrame:
-    """doc_id, h (hash of the text), doc_tokens (long)."""
+def tokenised(docs: DataFrame, tokenizer: str) -> DataFrame:
+    """doc_id, doc_tokens (long), ids (binary: 32-bit, or 16-bit where all ids fit)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids = document_ids(_tokenizer_path(tokenizer))
+        many = document_ids(_tokenizer_path(tokenizer))
         for batch in batches:
-            n = [len(ids(x.as_py())) // 4 for x in batch.column(2).cast(pa.binary())]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(n, pa.int64())], names=["doc_id", "h", "doc_tokens"])
+            for at in range(0, batch.num_rows, 1000):
+                part = batch.slice(at, 1000)
+                ids = many(part.column(1).cast(pa.binary()).to_pylist())
+                narrow = [np.frombuffer(x, "<u4") for x in ids]
+                packed = [x.astype("<u2").tobytes() if x.max() < 1 << 16 else y for x, y in zip(narrow, ids, strict=True)]
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) for x in narrow], pa.int64()), pa.array(packed, pa.binary())], names=["doc_id", "doc_tokens", "ids"])
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("h"), "text")
-    return rows.mapInArrow(run, "doc_id long, h long, doc_tokens long")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, doc_tokens long, ids binary")
 
 
 def _best_pattern(value: np.ndarray, units: int) -> tuple[float, np.ndarray]:
@@ -186,12 +204,13 @@ def _slots(plan: list[tuple[np.ndarray, int]]) -> list[tuple[int, int, int, int,
     return rows
 
 
-def place(docs_lengths: DataFrame, capacity: int = CAPACITY, grain: int = GRAIN) -> DataFrame:
-    """doc_id, h, copy, doc_tokens of each document to doc_id, h, copy, start, length, kind, s1, s2, s3, offset; (kind, s1, s2, s3) names a sequence."""
-    spark = docs_lengths.sparkSession
-    cols = ["doc_id", "h", "copy", "start", "length", "kind", "s1", "s2", "s3", "offset"]
-    whole = docs_lengths.where(F.col("doc_tokens") >= capacity).withColumn("s2", F.explode(F.sequence(F.lit(0).cast("long"), F.expr(f"doc_tokens div {capacity}") - 1)))
-    item = docs_lengths.withColumn("start", F.expr(f"(doc_tokens div {capacity}) * {capacity}")).withColumn("length", F.col("doc_tokens") % capacity).where("length > 0")
+def place(items: DataFrame, capacity: int = CAPACITY, grain: int = GRAIN) -> DataFrame:
+    """uid, doc_tokens of each document to uid, start, length, kind, s1, s2, offset; (kind, s1, s2) names a sequence."""
+    spark = items.sparkSession
+    cols = ["uid", "start", "length", "kind", "s1", "s2", "offset"]
+    zero = F.lit(0).cast("long")
+    whole = items.where(F.col("doc_tokens") >= capacity).withColumn("s2", F.explode(F.sequence(zero, F.expr(f"doc_tokens div {capacity}") - 1)))
+    item = items.select("uid", F.expr(f"(doc_tokens div {capacity}) * {capacity}").alias("start"), (F.col("doc_tokens") % capacity).alias("length")).where("length > 0")
     item = item.withColumn("u", F.expr(f"length div {grain}"))
     counted = item.where("u > 0").groupBy("u").count().collect()  # at most capacity / grain rows
     units = capacity // grain
@@ -200,56 +219,51 @@ def place(docs_lengths: DataFrame, capacity: int = CAPACITY, grain: int = GRAIN)
         demand[row["u"]] = row["count"]
     plan, _ = cutting_stock(demand, units)
     slots = spark.createDataFrame(_slots(plan) or [(0, 0, 0, 1, 0, 0)], "u2 long, lo long, hi long, each long, base long, place long")
-    order = F.md5(F.concat_ws(":", "doc_id", "h", "copy"))
-    ranked = running_start(item.where("u > 0").withColumn("one", F.lit(1).cast("long")), ["u"], order, ["doc_id", "h", "copy"], "one", "rank")
+    ranked = running_start(item.where("u > 0").withColumn("one", F.lit(1).cast("long")), ["u"], F.md5(F.col("uid").cast("string")), ["uid"], "one", "rank")
     slotted = ranked.join(F.broadcast(slots), (F.col("u") == F.col("u2")) & (F.col("rank") >= F.col("lo")) & (F.col("rank") < F.col("hi")))
     slotted = slotted.withColumn("s2", F.expr("base + (rank - lo) div each")).withColumn("place", F.expr("place + (rank - lo) % each"))
     before = Window.partitionBy("s2").orderBy("place").rowsBetween(Window.unboundedPreceding, -1)  # at most capacity / grain items
-    laid = cut(slotted.withColumn("offset", F.coalesce(F.sum("length").over(before), F.lit(0))).select("doc_id", "h", "copy", "start", "length", "s2", "offset"), "laid")
-    fits = F.least("length", F.greatest(capacity - F.col("offset"), F.lit(0)))
-    kept = laid.withColumn("fits", fits).where("fits > 0").select("doc_id", "h", "copy", "start", F.col("fits").alias("length"), F.lit(1).alias("kind"), F.lit(0).cast("long").alias("s1"), "s2", F.lit(0).cast("long").alias("s3"), "offset")
-    over = laid.withColumn("fits", fits).where("fits < length").select("doc_id", "h", "copy", (F.col("start") + F.col("fits")).alias("start"), (F.col("length") - F.col("fits")).alias("length"))
-    loose = cut(over.unionByName(item.where("u = 0").select("doc_id", "h", "copy", "start", "length")), "loose")
+    laid = cut(slotted.withColumn("offset", F.coalesce(F.sum("length").over(before), zero)).select("uid", "start", "length", "s2", "offset"), "laid")
+    fitted = laid.withColumn("fits", F.least("length", F.greatest(capacity - F.col("offset"), zero)))
+    kept = fitted.where("fits > 0").select("uid", "start", F.col("fits").alias("length"), F.lit(1).alias("kind"), zero.alias("s1"), "s2", "offset")
+    over = fitted.where("fits < length").select("uid", (F.col("start") + F.col("fits")).alias("start"), (F.col("length") - F.col("fits")).alias("length"))
+    loose = cut(over.unionByName(item.where("u = 0").select("uid", "start", "length")), "loose")
     total = loose.agg(F.sum("length")).first()[0] or 0
     strings = max(1, int(total // STRING_TOKENS))
-    strung = loose.withColumn("s1", F.pmod(F.xxhash64("doc_id", "h", "copy", "start"), F.lit(strings)))
-    along = Window.partitionBy("s1").orderBy("doc_id", "h", "copy", "start").rowsBetween(Window.unboundedPreceding, -1)
-    strung = strung.withColumn("at", F.coalesce(F.sum("length").over(along), F.lit(0)))
+    strung = loose.withColumn("s1", F.pmod(F.xxhash64("uid", "start"), F.lit(strings)))
+    along = Window.partitionBy("s1").orderBy("uid", "start").rowsBetween(Window.unboundedPreceding, -1)
+    strung = strung.withColumn("at", F.coalesce(F.sum("length").over(along), zero))
     strung = strung.withColumn("s2", F.explode(F.sequence(F.expr(f"at div {capacity}"), F.expr(f"(at + length - 1) div {capacity}"))))
     low, high = F.greatest(F.col("at"), F.col("s2") * capacity), F.least(F.col("at") + F.col("length"), (F.col("s2") + 1) * capacity)
-    tied = strung.select("doc_id", "h", "copy", (F.col("start") + low - F.col("at")).alias("start"), (high - low).alias("length"), F.lit(2).alias("kind"), "s1", "s2", F.lit(0).cast("long").alias("s3"), (low - F.col("s2") * capacity).alias("offset"))
-    full = whole.select("doc_id", "h", "copy", (F.col("s2") * capacity).alias("start"), F.lit(capacity).cast("long").alias("length"), F.lit(0).alias("kind"), F.coalesce("doc_id", F.lit(0)).alias("s1"), "s2", F.xxhash64("h", "copy").alias("s3"), F.lit(0).cast("long").alias("offset"))
+    tied = strung.select("uid", (F.col("start") + low - F.col("at")).alias("start"), (high - low).alias("length"), F.lit(2).alias("kind"), "s1", "s2", (low - F.col("s2") * capacity).alias("offset"))
+    full = whole.select("uid", (F.col("s2") * capacity).alias("start"), F.lit(capacity).cast("long").alias("length"), F.lit(0).alias("kind"), F.col("uid").alias("s1"), "s2", zero.alias("offset"))
     return full.unionByName(kept).unionByName(tied).select(*cols)
 
 
 def pack(docs: DataFrame, tokenizer: str = TOKENIZER, capacity: int = CAPACITY, grain: int = GRAIN) -> DataFrame:
-    """docs: doc_id, text. Returns doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset; one row per piece."""
-    n = cut(lengths(docs, tokenizer), "token-lengths")
-    times = n.groupBy("doc_id", "h", "doc_tokens").agg(F.count(F.lit(1)).alias("times"))
-    each = cut(times.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), F.col("times")))).drop("times"), "packed-documents")
-    pieces = cut(place(each, capacity, grain), "pieces")
-    group = ["kind", "s1", "s2", "s3"]
-    name = F.md5(F.concat_ws(":", *group))
+    """docs: doc_id, text. Returns doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset; one row per piece.
+
+    Texts are tokenised once; the ids are written with a row number, and meet their pieces by it.
+    """
+    rows = cut(tokenised(docs, tokenizer).withColumn("uid", F.monotonically_increasing_id()), "token-ids")
+    pieces = cut(place(rows.select("uid", "doc_tokens"), capacity, grain), "pieces")
+    group = ["kind", "s1", "s2"]
     heads = pieces.where("offset = 0").select(*group).withColumn("one", F.lit(1).cast("long"))
-    ids = running_start(heads, [], name, group, "one", "sequence_id").select(*group, "sequence_id")
-    met = pieces.join(ids, group)
-    per_doc = met.groupBy("doc_id", "h").agg(F.collect_list(F.struct("start", "length", "sequence_id", "offset")).alias("pieces"))
-    first = Window.partitionBy("doc_id", "h").orderBy(F.lit(1))
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("h"), "text").withColumn("nth", F.row_number().over(first)).where("nth = 1")
-    both = texts.join(per_doc.select(F.col("doc_id").alias("_d"), F.col("h").alias("_h"), "pieces"), F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("h") == F.col("_h")))
+    ids = running_start(heads, [], F.md5(F.concat_ws(":", *group)), group, "one", "sequence_id").select(*group, "sequence_id")
+    per_doc = pieces.join(ids, group).groupBy("uid").agg(F.collect_list(F.struct("start", "length", "sequence_id", "offset")).alias("pieces"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        of = document_ids(_tokenizer_path(tokenizer))
         for batch in batches:
             out = []
-            for doc, text, parts in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()), batch.column(2).to_pylist(), strict=True):
-                ids = of(text.as_py())
+            for doc, n, ids, parts in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                if len(ids) == 2 * n:
+                    ids = np.frombuffer(ids, "<u2").astype("<u4").tobytes()
                 for p in parts:
-                    out.append((doc, p["start"], p["length"], zlib.crc32(ids[4 * p["start"] : 4 * (p["start"] + p["length"])]), len(ids) // 4, p["sequence_id"], p["offset"]))
+                    out.append((doc, p["start"], p["length"], zlib.crc32(ids[4 * p["start"] : 4 * (p["start"] + p["length"])]), n, p["sequence_id"], p["offset"]))
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in (zip(*out) if out else [[]] * 7)], names=["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"])
 
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
-    return both.select("doc_id", "text", "pieces").mapInArrow(run, schema)
+    return rows.join(per_doc, "uid").select("doc_id", "doc_tokens", "ids", "pieces").mapInArrow(run, schema)
 
 
 def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
