@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import cut, table
+from .common import cut, table, worker_state
 from .components import components
 
 BANDS, ROWS = 30, 5
@@ -48,7 +48,7 @@ class _Hashes(dict):
 
 def shingle_sets(k: int) -> Callable[[bytes | None], np.ndarray]:
     """A function from a text's UTF-8 bytes to its sorted distinct shingle hashes."""
-    seen, odd = _Hashes(), [U64((2 * i + 1) * 0xA24BAED4963EE407 % (1 << 64)) for i in range(k)]
+    seen, odd = worker_state().setdefault("word hashes", _Hashes()), [U64((2 * i + 1) * 0xA24BAED4963EE407 % (1 << 64)) for i in range(k)]
 
     def one(text: bytes | None) -> np.ndarray:
         tokens = text.lower().split() if text else []
