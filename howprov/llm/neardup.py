@@ -3,9 +3,10 @@
 A document's set holds the distinct k-word shingles of its whole text (A-Z lower-cased; with fewer words the whole sequence is
 one). Shingles are hashed to 64 bits once and ranges of hash values are the bins, so that one sort gives all minima; an empty bin
 borrows from the first occupied bin in a fixed random order of its own. Documents with equal sets fall together first; their
-representatives meet in band buckets. Each bucket proposes edges from a few hubs to its members, which are confirmed on the
-full sets. While members of a bucket still are in different components, other members become its hubs, so that no pair of a
-bucket goes unlinked for want of a shared hub, yet a group of n near copies costs about n edges for each band.
+representatives meet in band buckets. Each bucket proposes star edges from a hub, the member that shares most buckets, to the
+others; pairs whose 1024-bit sketches are far apart are left out (a pair at the threshold is with a probability of 3e-7), the rest is confirmed on the full sets. While members of
+a bucket still are in different components, other members become its hubs, so that no pair of a bucket goes unlinked for want
+of a shared hub, yet a group of n near copies that one hub links costs about n edges for each band.
 
 Null and empty texts have no set and link with nothing. Rows that share a doc_id are one document with the links of all of them; rows without doc_id
 take no part, have no component and are kept. Two sets over the threshold meet with a probability of at least
@@ -14,12 +15,13 @@ take no part, have no component and are kept. Two sets over the threshold meet w
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import cut, table, worker_state
@@ -28,8 +30,9 @@ from .components import components
 BANDS, ROWS = 30, 5
 #: So many distinct words are hashed from memory in a worker; the table is emptied beyond.
 CACHED = 300_000
-#: Hubs that a bucket gets in its second round; each later one has four times as many.
-HUBS = 16
+#: A bucket's first rounds have one hub each, from its middle; the next has HUBS, each later one four times as many.
+CENTRAL_ROUNDS, HUBS = 3, 16
+SKETCH_BITS = 1024
 U64 = np.uint64
 
 
@@ -119,16 +122,38 @@ def signatures(docs: DataFrame, k: int) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n long, d1 long, d2 long, bands array<long>")
 
 
+def sketcher(bits: int = SKETCH_BITS) -> Callable[[np.ndarray], list[int]]:
+    """A function from a set to one bit of each of ``bits`` independent minima, in 64-bit words: sets of similarity j agree in (1 + j) / 2 of the bits."""
+    odd = np.random.default_rng(104_729).integers(0, 1 << 62, bits, dtype=np.int64).astype(U64) * U64(2) + U64(1)
+
+    def sketch(values: np.ndarray) -> list[int]:
+        out = np.empty(bits, bool)
+        with np.errstate(over="ignore"):
+            for i in range(0, bits, 64):
+                turned = odd[i : i + 64, None] * values[None, :]
+                out[i : i + 64] = (_mix((turned ^ (turned >> U64(32))).min(axis=1)) & U64(1)).astype(bool)
+        return np.packbits(out).view(">i8").astype(np.int64).tolist()
+
+    return sketch
+
+
 def full_sets(docs: DataFrame, k: int) -> DataFrame:
-    """v (doc_id), hashes: whole sets, for confirmation."""
+    """v (doc_id), hashes: whole sets, for confirmation, and their sketch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sets = shingle_sets(k)
+        sets, sketch = shingle_sets(k), sketcher()
         for batch in batches:
-            out = [sets(text.as_py()).view(np.int64) for text in batch.column(1).cast(pa.binary())]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.list_(pa.int64()))], names=["v", "hashes"])
+            out = [sets(text.as_py()) for text in batch.column(1).cast(pa.binary())]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x.view(np.int64) for x in out], pa.list_(pa.int64())), pa.array([sketch(x) if len(x) else None for x in out], pa.list_(pa.int64()))], names=["v", "hashes", "sketch"])
+
+    return docs.mapInArrow(run, "v long, hashes array<long>, sketch array<long>")
+
 
-    return docs.mapInArrow(run, "v long, hashes array<long>")
+def _alike(a: str, b: str, percent: int) -> Column:
+    """Whether two sketches agree in as many bits as those of sets at the threshold do, less five standard deviations."""
+    p = (1 + percent / 100) / 2
+    most = math.ceil(SKETCH_BITS * (1 - p) + 5 * math.sqrt(SKETCH_BITS * p * (1 - p)))
+    return sum(F.bit_count(F.get(a, F.lit(i)).bitwiseXOR(F.get(b, F.lit(i)))) for i in range(SKETCH_BITS // 64)) <= most
 
 
 def _confirmed(edges: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -145,30 +170,36 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     usable = rows.where("n > 0 and doc_id is not null")
     classes = cut(usable.groupBy("d1", "d2").agg(F.min("doc_id").alias("v"), F.first("n").alias("n"), F.first("bands").alias("bands")), "classes")
     members = classes.select(F.explode("bands").alias("key"), "v", "n")
-    heads = cut(members.groupBy("key").agg(F.min("v").alias("hub"), F.min_by("n", "v").alias("hub_n"), F.count(F.lit(1)).alias("size")).where("size > 1").drop("size"), "hubs")
-    near = f"100 * least(n, hub_n) >= {percent} * greatest(n, hub_n)"
-    members = cut(members.join(heads, "key").where("v <> hub").select("key", "v", "n", "hub", "hub_n"), "members")
-    named = members.select(F.col("v").alias("doc_id")).unionByName(heads.select(F.col("hub").alias("doc_id"))).distinct()
-    sets = cut(full_sets(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(named, "doc_id", "left_semi"), k), "sets")
-    links = _confirmed(members.where(near).select(F.col("hub").alias("a"), F.col("v").alias("b")).distinct(), sets, percent)
-    labels, hubs_each = components(links), HUBS
-    members = members.select("key", "v", "n")
+    shared = cut(members.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1"), "buckets")
+    members = cut(members.join(shared, "key"), "bucket-members")
+    named = members.groupBy("v").agg(F.sum("size").alias("weight"))  # what shares many buckets is near the middle of its group
+    texts = docs.select(F.col("doc_id").cast("long").alias("v"), "text").join(named.select("v"), "v", "left_semi")
+    sets = cut(full_sets(texts, k), "sets")
+    members = cut(members.drop("size").join(named, "v").join(sets.select("v", "sketch"), "v"), "members")
+    near = F.expr(f"100 * least(n, hub_n) >= {percent} * greatest(n, hub_n)") & _alike("sketch", "hub_sketch", percent)
+    links, labels, hubs_each, turn = None, None, 1, 0
     while True:  # what is left of each bucket: members that haven't been its hub, in more than one component
-        named = members.join(labels, F.col("v") == F.col("vertex"), "left").select("key", "v", "n", F.coalesce("component", "v").alias("c"))
-        mixed = named.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo < hi").select("key")
-        named = cut(named.join(cut(mixed, "mixed"), "key"), "unresolved")
-        if named.isEmpty():
+        known = members.withColumn("c", F.col("v")) if labels is None else members.join(labels, F.col("v") == F.col("vertex"), "left").withColumn("c", F.coalesce("component", "v")).drop("vertex", "component")
+        mixed = known.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo < hi").select("key")
+        known = cut(known.join(cut(mixed, "mixed"), "key"), "unresolved")
+        if known.isEmpty():
             break
-        largest = named.groupBy("key", "c").agg(F.count(F.lit(1)).alias("size")).groupBy("key").agg(F.max(F.struct("size", "c")).alias("most")).select("key", F.col("most.c").alias("main"))
-        others = named.join(largest, "key").where("c <> main").withColumn("nth", F.row_number().over(Window.partitionBy("key").orderBy("v"))).where(F.col("nth") <= hubs_each)
-        hubs = cut(others.select("key", F.col("v").alias("hub"), F.col("n").alias("hub_n"), F.col("c").alias("hub_c")), "next-hubs")
-        pairs = named.join(hubs, "key").where("c <> hub_c").where(near).select(F.least("hub", "v").alias("a"), F.greatest("hub", "v").alias("b")).distinct()
+        if turn < CENTRAL_ROUNDS:  # first the members in the middle, which link with most
+            able = known
+        else:  # then all that are outside the bucket's largest component
+            largest = known.groupBy("key", "c").agg(F.count(F.lit(1)).alias("size")).groupBy("key").agg(F.max(F.struct("size", "c")).alias("most")).select("key", F.col("most.c").alias("main"))
+            able = known.join(largest, "key").where("c <> main")
+            hubs_each = HUBS * 4 ** (turn - CENTRAL_ROUNDS)
+        ranked = able.withColumn("nth", F.row_number().over(Window.partitionBy("key").orderBy(F.desc("weight"), "v"))).where(F.col("nth") <= hubs_each)
+        hubs = cut(ranked.select("key", F.col("v").alias("hub"), F.col("n").alias("hub_n"), F.col("c").alias("hub_c"), F.col("sketch").alias("hub_sketch")), "next-hubs")
+        pairs = known.join(hubs, (known["key"] == hubs["key"]) & (F.col("c") != F.col("hub_c")) & near).select(F.least("hub", "v").alias("a"), F.greatest("hub", "v").alias("b")).distinct()
         found = _confirmed(pairs, sets, percent)
-        if not found.isEmpty():
-            links = cut(links.unionByName(found), "all-links")
+        if links is None or not found.isEmpty():
+            links = found if links is None else cut(links.unionByName(found), "all-links")
             labels = components(links)
-        members = cut(named.join(hubs.select("key", F.col("hub").alias("v")), ["key", "v"], "left_anti").select("key", "v", "n"), "members")
-        hubs_each *= 4
+        members = cut(known.join(hubs.select("key", F.col("hub").alias("v")), ["key", "v"], "left_anti").drop("c"), "members")
+        turn += 1
+    labels = labels if labels is not None else components(rows.select(F.col("doc_id").alias("a"), F.col("doc_id").alias("b")).where(F.lit(False)))
     own = classes.select("d1", "d2", "v").join(labels, F.col("v") == F.col("vertex"), "left").select("d1", "d2", F.coalesce("component", "v").alias("c"))
     out = rows.drop("bands").join(cut(own, "class-components"), ["d1", "d2"], "left")
     shared = out.withColumn("component_id", F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "doc_id")))
