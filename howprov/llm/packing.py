@@ -15,7 +15,7 @@ are packed as often as they occur; a null doc_id is a value like any other. An e
 from __future__ import annotations
 
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -26,49 +26,59 @@ from .common import cut, running_start, table, worker_state
 
 CAPACITY, GRAIN, END_ID = 4096, 32, 2
 TOKENIZER = "word_bpe_49k.json"
-#: So many distinct words keep their ids in a worker's memory; the table is emptied beyond.
+#: So many distinct words keep their ids in a worker's memory.
 CACHED = 500_000
 #: About so many tokens go into one string of overhangs.
 STRING_TOKENS = 64 * CAPACITY
 
 
 class WordIds(dict):
-    """Ids of white-space-free words as little-endian bytes; merges never cross white space, so a text's ids are its words' ids in turn."""
+    """Ids of white-space-free words as little-endian bytes, ``width`` each; merges never cross white space, so a text's ids are its words' ids in turn.
+
+    The first CACHED words stay; further ones are known for the texts at hand only.
+    """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         super().__init__()
-        self.encode = Tokenizer.from_file(path).encode
+        tokenizer = Tokenizer.from_file(path)
+        self.encode, self.width, self.now = tokenizer.encode, 2 if tokenizer.get_vocab_size() <= 1 << 16 else 4, {}
+
+    def __missing__(self, word: bytes) -> bytes:
+        return self.now[word]
 
     def learn(self, new: list[bytes]) -> None:
         """Many new words in one call: each id belongs to the word that its offset lies in."""
         texts = [w.decode() for w in new]
         encoding = self.encode(" ".join(texts), add_special_tokens=False)
-        ends = np.cumsum([len(t) + 1 for t in texts])
+        ends = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)) + 1)
         owner = np.searchsorted(ends, np.fromiter((a for a, _ in encoding.offsets), np.int64, len(encoding.ids)), "right")
-        at = np.searchsorted(owner, np.arange(len(new) + 1)) * 4
-        data = np.array(encoding.ids, "<u4").tobytes()
-        self.update(zip(new, (data[a:b] for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)), strict=True))
+        at = (np.searchsorted(owner, np.arange(len(new) + 1)) * self.width).tolist()
+        data = np.array(encoding.ids, f"<u{self.width}").tobytes()
+        self.now = dict(zip(new, (data[a:b] for a, b in zip(at[:-1], at[1:], strict=True)), strict=True))
+        if len(self) < CACHED:
+            self.update(self.now)
+
+
+def word_ids(path: str) -> WordIds:
+    state = worker_state()
+    if ("word ids", path) not in state:
+        state["word ids", path] = WordIds(path)
+    return state["word ids", path]
 
 
-def document_ids(path: str):
-    """A function from many texts' UTF-8 bytes (or None) to the bytes of their ids and the end id."""
-    words, end = worker_state().setdefault(("word ids", path), None) or WordIds(path), np.array([END_ID], "<u4").tobytes()
-    worker_state()["word ids", path] = words
+def document_ids(path: str) -> Callable[[list[bytes | None]], list[bytes]]:
+    """A function from texts' UTF-8 bytes (or None) to the bytes of their ids and the end id."""
+    words = word_ids(path)
+    end = END_ID.to_bytes(words.width, "little")
 
     def many(texts: list[bytes | None]) -> list[bytes]:
         split = [t.split() if t else [] for t in texts]
-        out = []
-        for i in range(0, len(split), 200):
-            new = set().union(*split[i : i + 200]).difference(words)
-            if len(words) + len(new) > CACHED:
-                words.clear()
-                new = set().union(*split[i : i + 200])
-            if new:
-                words.learn(list(new))
-            out += [b"".join(map(words.__getitem__, t)) + end for t in split[i : i + 200]]
-        return out
+        new = set().union(*split).difference(words)
+        if new:
+            words.learn(list(new))
+        return [b"".join(map(words.__getitem__, t)) + end for t in split]
 
     return many
 
@@ -82,17 +92,16 @@ def _tokenizer_path(name: str) -> str:
 
 
 def tokenised(docs: DataFrame, tokenizer: str) -> DataFrame:
-    """doc_id, doc_tokens (long), ids (binary: 32-bit, or 16-bit where all ids fit)."""
+    """doc_id, doc_tokens (long), ids (binary: 32-bit, or 16-bit where the vocabulary allows)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        many = document_ids(_tokenizer_path(tokenizer))
+        many = document_ids(path := _tokenizer_path(tokenizer))
+        width = word_ids(path).width
         for batch in batches:
-            for at in range(0, batch.num_rows, 1000):
-                part = batch.slice(at, 1000)
+            for at in range(0, batch.num_rows, 500):
+                part = batch.slice(at, 500)
                 ids = many(part.column(1).cast(pa.binary()).to_pylist())
-                narrow = [np.frombuffer(x, "<u4") for x in ids]
-                packed = [x.astype("<u2").tobytes() if x.max() < 1 << 16 else y for x, y in zip(narrow, ids, strict=True)]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) for x in narrow], pa.int64()), pa.array(packed, pa.binary())], names=["doc_id", "doc_tokens", "ids"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // width for x in ids], pa.int64()), pa.array(ids, pa.binary())], names=["doc_id", "doc_tokens", "ids"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, doc_tokens long, ids binary")
 
