@@ -7,6 +7,8 @@ import sys
 import tempfile
 import types
 import uuid
+from collections.abc import Callable
+from typing import Any
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -95,6 +97,10 @@ def bounded(df: DataFrame, rows: int = 100_000) -> DataFrame:
     return F.broadcast(df) if df.count() <= rows else df
 
 
-def worker_state() -> dict:
-    """A dict that lives as long as the Python process: what one task has learned, such as ids of words, serves the next."""
-    return sys.modules.setdefault("howprov_worker_state", types.ModuleType("howprov_worker_state")).__dict__
+def worker_cache(name: str, make: Callable[[], Any]) -> Any:
+    """What one task has learned, such as ids of words, kept in the Python process for the next; a worker keeps one such thing at a time."""
+    caches = sys.modules.setdefault("howprov_worker_state", types.ModuleType("howprov_worker_state")).__dict__.setdefault("caches", {})
+    if name not in caches:
+        caches.clear()
+        caches[name] = make()
+    return caches[name]

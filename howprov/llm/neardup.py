@@ -24,12 +24,12 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import cut, table, worker_state
+from .common import cut, table, worker_cache
 from .components import components
 
 BANDS, ROWS = 30, 5
 #: So many distinct words are hashed from memory in a worker; the table is emptied beyond.
-CACHED = 300_000
+CACHED = 200_000
 #: A bucket's first rounds have one hub each, from its middle; the next has HUBS, each later one four times as many.
 CENTRAL_ROUNDS, HUBS = 3, 16
 SKETCH_BITS = 1024
@@ -51,7 +51,7 @@ class _Hashes(dict):
 
 def shingle_sets(k: int) -> Callable[[bytes | None], np.ndarray]:
     """A function from a text's UTF-8 bytes to its sorted distinct shingle hashes."""
-    seen, odd = worker_state().setdefault("word hashes", _Hashes()), [U64((2 * i + 1) * 0xA24BAED4963EE407 % (1 << 64)) for i in range(k)]
+    seen, odd = worker_cache("word hashes", _Hashes), [U64((2 * i + 1) * 0xA24BAED4963EE407 % (1 << 64)) for i in range(k)]
 
     def one(text: bytes | None) -> np.ndarray:
         tokens = text.lower().split() if text else []
@@ -142,7 +142,7 @@ def full_sets(docs: DataFrame, k: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sets, sketch = shingle_sets(k), sketcher()
-        for batch in batches:
+        for batch in (b.slice(at, 1000) for b in batches for at in range(0, b.num_rows, 1000)):
             out = [sets(text.as_py()) for text in batch.column(1).cast(pa.binary())]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x.view(np.int64) for x in out], pa.list_(pa.int64())), pa.array([sketch(x) if len(x) else None for x in out], pa.list_(pa.int64()))], names=["v", "hashes", "sketch"])
 

@@ -22,12 +22,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import cut, running_start, table, worker_state
+from .common import cut, running_start, table, worker_cache
 
 CAPACITY, GRAIN, END_ID = 4096, 32, 2
 TOKENIZER = "word_bpe_49k.json"
 #: So many distinct words keep their ids in a worker's memory.
-CACHED = 500_000
+CACHED = 300_000
 #: About so many tokens go into one string of overhangs.
 STRING_TOKENS = 64 * CAPACITY
 
@@ -62,10 +62,7 @@ class WordIds(dict):
 
 
 def word_ids(path: str) -> WordIds:
-    state = worker_state()
-    if ("word ids", path) not in state:
-        state["word ids", path] = WordIds(path)
-    return state["word ids", path]
+    return worker_cache(f"word ids {path}", lambda: WordIds(path))
 
 
 def document_ids(path: str) -> Callable[[list[bytes | None]], list[bytes]]:
@@ -262,9 +259,9 @@ def pack(docs: DataFrame, tokenizer: str = TOKENIZER, capacity: int = CAPACITY,
     per_doc = pieces.join(ids, group).groupBy("uid").agg(F.collect_list(F.struct("start", "length", "sequence_id", "offset")).alias("pieces"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (b.slice(at, 500) for b in batches for at in range(0, b.num_rows, 500)):
             out = []
-            for doc, n, ids, parts in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+            for doc, n, ids, parts in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if len(ids) == 2 * n:
                     ids = np.frombuffer(ids, "<u2").astype("<u4").tobytes()
                 for p in parts:
