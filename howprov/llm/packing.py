@@ -27,7 +27,7 @@ from .common import cut, running_start, table, worker_cache
 CAPACITY, GRAIN, END_ID = 4096, 32, 2
 TOKENIZER = "word_bpe_49k.json"
 #: So many distinct words keep their ids in a worker's memory.
-CACHED = 300_000
+CACHED = 800_000
 #: About so many tokens go into one string of overhangs.
 STRING_TOKENS = 64 * CAPACITY
 
@@ -49,16 +49,21 @@ class WordIds(dict):
         return self.now[word]
 
     def learn(self, new: list[bytes]) -> None:
-        """Many new words in one call: each id belongs to the word that its offset lies in."""
+        """Thousands of new words in one call: each id belongs to the word that its offset lies in."""
+        self.now = {}
+        for i in range(0, len(new), 20_000):
+            self._learn(new[i : i + 20_000])
+        if len(self) < CACHED:
+            self.update(self.now)
+
+    def _learn(self, new: list[bytes]) -> None:
         texts = [w.decode() for w in new]
         encoding = self.encode(" ".join(texts), add_special_tokens=False)
         ends = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)) + 1)
         owner = np.searchsorted(ends, np.fromiter((a for a, _ in encoding.offsets), np.int64, len(encoding.ids)), "right")
         at = (np.searchsorted(owner, np.arange(len(new) + 1)) * self.width).tolist()
         data = np.array(encoding.ids, f"<u{self.width}").tobytes()
-        self.now = dict(zip(new, (data[a:b] for a, b in zip(at[:-1], at[1:], strict=True)), strict=True))
-        if len(self) < CACHED:
-            self.update(self.now)
+        self.now.update(zip(new, (data[a:b] for a, b in zip(at[:-1], at[1:], strict=True)), strict=True))
 
 
 def word_ids(path: str) -> WordIds:
@@ -95,8 +100,8 @@ def tokenised(docs: DataFrame, tokenizer: str) -> DataFrame:
         many = document_ids(path := _tokenizer_path(tokenizer))
         width = word_ids(path).width
         for batch in batches:
-            for at in range(0, batch.num_rows, 500):
-                part = batch.slice(at, 500)
+            for at in range(0, batch.num_rows, 300):
+                part = batch.slice(at, 300)
                 ids = many(part.column(1).cast(pa.binary()).to_pylist())
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // width for x in ids], pa.int64()), pa.array(ids, pa.binary())], names=["doc_id", "doc_tokens", "ids"])
 
