@@ -81,7 +81,7 @@ def minus(x: Column, y: Column) -> Column:
 
 
 def delta(x: Column) -> Column:
-    return _make("d", terms(x))
+    return _make("d", F.when(_is(x, ZERO), F.array(F.lit(ZERO))).otherwise(terms(x)))
 
 
 # --- kernels over text ---------------------------------------------------------------------------------------------------------------
