@@ -55,7 +55,16 @@ def cut(df: DataFrame, label: str) -> DataFrame:
     """``df`` written once to the shared folder and read back: later jobs restart from the files when executors are lost."""
     path = scratch(df.sparkSession, label)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._written_at = path
+    return out
+
+
+def discard(*tables: DataFrame | None) -> None:
+    """Removes what ``cut`` has written for tables that nothing reads any more."""
+    for t in tables:
+        if t is not None and getattr(t, "_written_at", None):
+            remove(t.sparkSession, t._written_at)
 
 
 def lowered(text: Column) -> Column:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, discard
 
 
 def _minima(edges: DataFrame) -> DataFrame:
@@ -28,8 +28,9 @@ def components(edges: DataFrame) -> DataFrame:
         mark = now.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("u", "v") % 1_000_003).alias("s")).first()
         if mark == before:
             return now.select(F.col("u").alias("vertex"), F.col("v").alias("component"))
-        before = mark
+        before, last = mark, now
         both = _both(now)
         large = cut(both.join(_minima(both), "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct(), "large-star")
         small = large.join(_minima(large), "u")  # here u > v for every edge
         now = cut(small.select("v", "m").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(_minima(large).select("u", F.col("m").alias("v"))).distinct(), "small-star")
+        discard(last, large)

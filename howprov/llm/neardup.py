@@ -4,7 +4,7 @@ A document's set holds the distinct k-word shingles of its whole text (A-Z lower
 one). Shingles are hashed to 64 bits once and ranges of hash values are the bins, so that one sort gives all minima; an empty bin
 borrows from the first occupied bin in a fixed random order of its own. Documents with equal sets fall together first; their
 representatives meet in band buckets. Each bucket proposes star edges from a hub, the member that shares most buckets, to the
-others; pairs whose 2048-bit sketches are far apart are left out (a pair at the threshold is with a probability of 3e-7), the rest is confirmed on the full sets. While members of
+others; pairs whose 1024-bit sketches are far apart are left out (a pair at the threshold is with a probability of 3e-7), the rest is confirmed on the full sets. While members of
 a bucket still are in different components, other members become its hubs, so that no pair of a bucket goes unlinked for want
 of a shared hub, yet a group of n near copies that one hub links costs about n edges for each band.
 
@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import cut, table, worker_cache
+from .common import cut, discard, table, worker_cache
 from .components import components
 
 BANDS, ROWS = 30, 5
@@ -32,7 +32,7 @@ BANDS, ROWS = 30, 5
 CACHED = 200_000
 #: A bucket's first rounds have one hub each, from its middle; the next has HUBS, each later one four times as many.
 CENTRAL_ROUNDS, HUBS = 3, 16
-SKETCH_BITS = 2048
+SKETCH_BITS = 1024
 U64 = np.uint64
 
 
@@ -175,13 +175,14 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     named = members.groupBy("v").agg(F.sum("size").alias("weight"))  # what shares many buckets is near the middle of its group
     texts = docs.select(F.col("doc_id").cast("long").alias("v"), "text").join(named.select("v"), "v", "left_semi")
     sets = cut(full_sets(texts, k), "sets")
-    members = cut(members.drop("size").join(named, "v").join(sets.select("v", "sketch"), "v"), "members")
+    members = cut(members.drop("size").join(named, "v"), "members")
     near = F.expr(f"100 * least(n, hub_n) >= {percent} * greatest(n, hub_n)") & _alike("sketch", "hub_sketch", percent)
     links, labels, tested, hubs_each, turn = None, None, None, 1, 0
     while True:  # what is left of each bucket: members that haven't been its hub, in more than one component
         known = members.withColumn("c", F.col("v")) if labels is None else members.join(labels, F.col("v") == F.col("vertex"), "left").withColumn("c", F.coalesce("component", "v")).drop("vertex", "component")
-        mixed = known.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo < hi").select("key")
-        known = cut(known.join(cut(mixed, "mixed"), "key"), "unresolved")
+        mixed = cut(known.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo < hi").select("key"), "mixed")
+        known = cut(known.join(mixed, "key"), "unresolved")
+        discard(mixed, members)
         if known.isEmpty():
             break
         if turn < CENTRAL_ROUNDS:  # first the members in the middle, which link with most
@@ -191,8 +192,13 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
             able = known.join(largest, "key").where("c <> main")
             hubs_each = HUBS * 4 ** (turn - CENTRAL_ROUNDS)
         ranked = able.withColumn("nth", F.row_number().over(Window.partitionBy("key").orderBy(F.desc("weight"), "v"))).where(F.col("nth") <= hubs_each)
-        hubs = cut(ranked.select("key", F.col("v").alias("hub"), F.col("n").alias("hub_n"), F.col("c").alias("hub_c"), F.col("sketch").alias("hub_sketch")), "next-hubs")
-        pairs = known.join(hubs, (known["key"] == hubs["key"]) & (F.col("c") != F.col("hub_c")) & near).select(F.least("hub", "v").alias("a"), F.greatest("hub", "v").alias("b")).distinct()
+        hubs = cut(ranked.select("key", F.col("v").alias("hub"), F.col("n").alias("hub_n"), F.col("c").alias("hub_c")), "next-hubs")
+        # a pair meets in the first of the buckets that both are in, so that it comes up once; a document is in BANDS buckets at most
+        own = known.groupBy("v").agg(F.collect_set("key").alias("keys")).join(sets.select("v", "sketch"), "v")
+        leads = hubs.groupBy("hub").agg(F.collect_set("key").alias("hub_keys")).join(sets.select(F.col("v").alias("hub"), F.col("sketch").alias("hub_sketch")), "hub")
+        first = F.get(F.array_intersect("hub_keys", "keys"), F.lit(0))
+        left, right = known.join(own, "v"), hubs.join(leads, "hub").withColumnRenamed("key", "hub_key")
+        pairs = left.join(right, (F.col("key") == F.col("hub_key")) & (F.col("c") != F.col("hub_c")) & near & (first == F.col("key"))).select(F.least("hub", "v").alias("a"), F.greatest("hub", "v").alias("b")).distinct()
         pairs = cut(pairs if tested is None else pairs.join(tested, ["a", "b"], "left_anti"), "candidates")
         tested = pairs if tested is None else tested.unionByName(pairs)
         found = _confirmed(pairs, sets, percent)
@@ -200,6 +206,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
             links = found if links is None else cut(links.unionByName(found), "all-links")
             labels = components(links)
         members = cut(known.join(hubs.select("key", F.col("hub").alias("v")), ["key", "v"], "left_anti").drop("c"), "members")
+        discard(known, hubs)
         turn += 1
     labels = labels if labels is not None else components(rows.select(F.col("doc_id").alias("a"), F.col("doc_id").alias("b")).where(F.lit(False)))
     own = classes.select("d1", "d2", "v").join(labels, F.col("v") == F.col("vertex"), "left").select("d1", "d2", F.coalesce("component", "v").alias("c"))
