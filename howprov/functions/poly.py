@@ -10,7 +10,7 @@ from __future__ import annotations
 import random
 import re
 from collections import Counter
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -263,8 +263,58 @@ def sources(t: Tree) -> list[str]:
     return sorted({s for x in (t[1] if t[0] in "+*" else t[1:]) for s in sources(x)})
 
 
+def leaves(t: Tree) -> Iterator[str]:
+    """Sources as often as they are named."""
+    if t[0] == "a":
+        if t[1] not in (ZERO, ONE):
+            yield t[1]
+    else:
+        for x in t[1] if t[0] in "+*" else t[1:]:
+            yield from leaves(x)
+
+
 def positive_monomials(t: Tree) -> list[list[str]]:
-    return sorted({tuple(sorted(set(p))) for p, _ in negation_normal(t)}) and [list(x) for x in sorted({tuple(sorted(set(p))) for p, _ in negation_normal(t)})]
+    return [list(x) for x in sorted({tuple(sorted(set(p))) for p, _ in negation_normal(t)})]
+
+
+def probability(t: Tree, chance: Callable[[str], float], draws: int = 20_000, seed: int = 11) -> float:
+    """The probability that the answer holds when sources hold independently.
+
+    Exact where every source occurs once (sums, products and differences of independent parts), or where at most 16 sources occur, by all
+    their worlds; else the share of ``draws`` random worlds.
+    """
+    from .semiring import PYTHON
+
+    names, named = sources(t), list(leaves(t))
+    if len(named) == len(names):
+
+        def independent(x: Tree) -> float:
+            if x[0] == "a":
+                return 0.0 if x[1] == ZERO else 1.0 if x[1] == ONE else chance(x[1])
+            if x[0] == "d":
+                return independent(x[1])
+            if x[0] == "-":
+                return independent(x[1]) * (1 - independent(x[2]))
+            out = 1.0
+            for y in x[1]:
+                p = independent(y)
+                out *= p if x[0] == "*" else 1 - p
+            return out if x[0] == "*" else 1 - out
+
+        return independent(t)
+    k = PYTHON["boolean"]
+    if len(names) <= 16:
+        total = 0.0
+        for world in range(1 << len(names)):
+            held = {n: bool(world >> i & 1) for i, n in enumerate(names)}
+            if evaluate(t, held.get, k):
+                p = 1.0
+                for n, h in held.items():
+                    p *= chance(n) if h else 1 - chance(n)
+                total += p
+        return total
+    rnd = random.Random(seed)
+    return sum(bool(evaluate(t, {n: rnd.random() < chance(n) for n in names}.get, k)) for _ in range(draws)) / draws
 
 
 def equivalent(a: str, b: str, draws: int = 64, seed: int = 3) -> bool:
