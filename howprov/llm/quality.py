@@ -24,7 +24,7 @@ P = 5
 #: Median and 0.99999 quantile of the chi-square law with five degrees of freedom.
 CHI_MEDIAN, CUTOFF = 4.3515, 30.86
 #: Spread that every statistic has at least; what varies less is no sign of junk.
-FLOORS = (0.5, 0.06, 0.7, 0.06, 0.06)
+FLOORS = (0.5, 0.06, 0.7, 0.12, 0.12)
 X = [f"x{i}" for i in range(P)]
 PAIRS = list(combinations_with_replacement(range(P), 2))
 
