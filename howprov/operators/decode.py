@@ -175,6 +175,19 @@ def guarded(decoded: DataFrame, max_terms: int) -> DataFrame:
     return decoded.withColumn("n_terms", F.size(parts).cast("long")).withColumn("truncated", F.size(parts) > max_terms).withColumn("poly", F.when(F.size(parts) > max_terms, F.array_join(F.slice(parts, 1, max_terms), " + ")).otherwise(F.col("poly")))
 
 
+def estimated_terms(q, graph: Graph, fraction: float = 0.01, seed: int = 1) -> DataFrame:
+    """One row: about how many derivations and answers q has, and the derivations of the largest answer, from a hash sample of answers.
+
+    A sample of answers keeps each whole, so sizes of single answers aren't scaled; counts are. It decides between text and the long form, never what is returned.
+    """
+    from howprov.plans import algebra as A
+
+    names = list(q.names) if isinstance(q, A.Select) else sorted(A.in_scope(q))
+    rows = evaluate(q, graph).where(F.pmod(F.xxhash64(F.lit(seed), *names), F.lit(1_000_000)) < int(fraction * 1_000_000))
+    per = rows.groupBy(*names).agg(F.count(F.lit(1)).alias("n"))
+    return per.agg((F.coalesce(F.sum("n"), F.lit(0)) / fraction).cast("long").alias("derivations"), (F.count(F.lit(1)) / fraction).cast("long").alias("answers"), F.coalesce(F.max("n"), F.lit(0)).alias("largest"))
+
+
 def specialise(decoded: DataFrame, k, kind: str, valuation: dict[str, object] | None = None, default: object = None) -> DataFrame:
     """decoded with ``k``: each polynomial in a Python semiring, sources valued by ``valuation`` or ``default``."""
     given = valuation or {}
