@@ -29,7 +29,7 @@ from .components import components
 
 BANDS, ROWS = 30, 5
 #: So many distinct words are hashed from memory in a worker; the table is emptied beyond.
-CACHED = 200_000
+CACHED = 100_000
 #: A bucket's first rounds have one hub each, from its middle; the next has HUBS, each later one four times as many.
 CENTRAL_ROUNDS, HUBS = 3, 16
 SKETCH_BITS = 1024

@@ -27,7 +27,7 @@ from .common import cut, running_start, table, worker_cache
 CAPACITY, GRAIN, END_ID = 4096, 32, 2
 TOKENIZER = "word_bpe_49k.json"
 #: So many distinct words keep their ids in a worker's memory.
-CACHED = 800_000
+CACHED = 100_000
 #: About so many tokens go into one string of overhangs.
 STRING_TOKENS = 64 * CAPACITY
 

@@ -28,7 +28,7 @@ from .common import cut, table
 #: Parameters of the fit: labelled rows, words looked at, terms, and the evidence (standard scores) that a term needs.
 SAMPLE_ROWS, CANDIDATES, MAX_TERMS, LEAST_EVIDENCE = 20_000, 20_000, 400, 3.0
 THRESHOLD = 0.7
-CACHED = 300_000
+CACHED = 100_000
 WINDOW = 5
 WORD = re.compile(r"[^\W_]+")
 QUOTES = (('"', '"'), ("“", "”"), ("«", "»"), ("„", "“"))
