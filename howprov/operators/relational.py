@@ -71,8 +71,9 @@ def range_join(a: DataFrame, b: DataFrame, point: str, low: str, high: str, widt
 
 def interval_join(a: DataFrame, b: DataFrame, by: list[str], ts_a: str, ts_b: str, seconds: int, K: Semiring) -> DataFrame:
     """b within ``seconds`` after a: buckets as long as the interval, each a row in its own and the next one."""
-    left = a.withColumn("_t", F.unix_micros(ts_a)).withColumn("_b", F.explode(F.array(F.expr(f"unix_micros({ts_a}) div {seconds * 1_000_000}"), F.expr(f"unix_micros({ts_a}) div {seconds * 1_000_000} + 1"))))
-    right = _right(b).withColumn("_u", F.unix_micros(ts_b)).withColumn("_b", F.expr(f"unix_micros({ts_b}) div {seconds * 1_000_000}"))
+    micros = lambda c: F.unix_micros(F.col(c).cast("timestamp"))
+    left = a.withColumn("_t", micros(ts_a)).withColumn("_b", F.explode(F.array(F.expr(f"_t div {seconds * 1_000_000}"), F.expr(f"_t div {seconds * 1_000_000} + 1"))))
+    right = _right(b).withColumn("_u", micros(ts_b)).withColumn("_b", F.expr(f"_u div {seconds * 1_000_000}"))
     met = left.join(right, [*by, "_b"]).where((F.col("_u") >= F.col("_t")) & (F.col("_u") - F.col("_t") <= seconds * 1_000_000))
     return met.withColumn("k", K.times(F.col("k"), F.col("_k"))).drop("_k", "_b", "_t", "_u")
 
