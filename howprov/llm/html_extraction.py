@@ -1,12 +1,12 @@
 """HTML extraction with site template removal.
 
 Pages are tokenised once into nested elements. Every element subtree that can be a template gets a 64-bit hash of its tags, classes and text;
-Spark counts the hashes per host, and subtrees that recur on many pages of a host are deleted from those pages, whatever
-their markup. Menus, headers, footers, sidebars, notices, adverts, forms, scripts, styles and reader comments go by their tags, roles and class names. Of the
+Spark counts the hashes per host, and subtrees that recur on many of a host's different pages (equal html counts once) and on a share of
+them are deleted from those pages, whatever their markup. Menus, headers, footers, sidebars, notices, adverts, forms, scripts, styles and reader comments go by their tags, roles and class names. Of the
 rest, the article or main landmark is the text, or the body where a page has none.
 
-Headings and paragraphs inside a landmark are never templates: passages that articles of a site share are content. Null html is empty. Each row gives one row;
-rows with the same page_id are pages of their own. A null or odd url is a host of its own. Broken markup never raises: unclosed
+What lies inside a landmark or contains one is never a template: passages, lists and tables that articles of a site share are content. Null html is empty. Each row gives one row;
+rows with the same page_id are pages of their own. A page with a null or odd url is a host of its own, so it has no templates. Broken markup never raises: unclosed
 elements end with their parent, an unclosed script or comment runs to the end.
 """
 
@@ -29,7 +29,6 @@ RAW = frozenset("script style textarea title noscript iframe xmp noembed noframe
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q ruby rt rp s samp small span strike strong sub sup time tt u var wbr img".split())
 GONE = frozenset("nav aside footer form script style noscript template iframe svg math canvas object button select textarea input dialog head title menu xmp noembed noframes audio video map".split())
 LANDMARK = frozenset(("article", "main"))
-PARAGRAPH = frozenset("p h1 h2 h3 h4 h5 h6 blockquote pre li dd dt td th tr tbody figcaption figure".split())
 CLOSES_P = frozenset("address article aside blockquote div dl fieldset footer form h1 h2 h3 h4 h5 h6 header hr main nav ol p pre section table ul".split())
 #: Words in class, id and role that name what isn't the article.
 BOILERPLATE = frozenset(
@@ -40,14 +39,14 @@ BOILERPLATE = frozenset(
 HEADER_WORDS = frozenset(("header", "head", "top"))
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?/][^>]*>", re.S)
 ATTR = re.compile(r"(?:^|\s)(class|id|role|style|hidden|aria-hidden)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?(?=[\s/]|$)", re.I)
-#: A subtree is a template from so many pages of its host on; a paragraph outside landmarks also needs this share of the host's pages.
-MANY_PAGES, PARAGRAPH_SHARE = 5, 0.2
+#: A subtree outside landmarks is a template from so many different pages of its host and this share of them on.
+MANY_PAGES, PAGE_SHARE = 5, 0.2
 
 
 class _Frame:
     __slots__ = ("tag", "gone", "inside", "start", "digest", "eligible", "landmark")
 
-    def __init__(self, tag: str, gone: bool, inside: bool, start: int, seed: bytes, eligible: int, landmark: bool):
+    def __init__(self, tag: str, gone: bool, inside: bool, start: int, seed: bytes, eligible: bool, landmark: bool):
         self.tag, self.gone, self.inside, self.start, self.eligible, self.landmark = tag, gone, inside, start, eligible, landmark
         self.digest = xxhash.xxh3_64(seed)
 
@@ -68,27 +67,25 @@ def _named_boilerplate(tag: str, attrs: str, inside: bool) -> tuple[bool, str]:
     return gone, names
 
 
-def parse(page: str | None, drop: frozenset[int] = frozenset()) -> tuple[str, list[tuple[int, int]]]:
-    """The main text, and (hash, kind) of the subtrees that could be templates; kind 1 is a paragraph, 2 any other. ``drop``: hashes to delete."""
+def parse(page: str | None, drop: frozenset[int] = frozenset()) -> tuple[str, list[int]]:
+    """The main text, and the hashes of the subtrees that could be templates. ``drop``: hashes to delete."""
     if not page:
         return "", []
     out: list[str] = []  # text and spaces of the body; landmark texts are slices of it
-    found: list[tuple[int, int]] = []
+    found: list[int] = []
     landmarks: list[tuple[int, int]] = []
-    stack = [_Frame("", False, False, 0, b"", 0, False)]
+    stack = [_Frame("", False, False, 0, b"", False, False)]
 
     def close() -> None:
         f = stack.pop()
         code = f.digest.intdigest() - (1 << 63)
         stack[-1].digest.update(b"%d" % code)
-        if f.eligible and not f.gone and len(out) > f.start:
+        if f.eligible and not f.gone and len(out) > f.start and not (landmarks and landmarks[-1][0] >= f.start):
             if code in drop:
                 del out[f.start :]
-                while landmarks and landmarks[-1][1] > len(out):
-                    landmarks.pop()
             elif any(x != " " for x in out[f.start : f.start + 3]) or "".join(out[f.start :]).strip():
-                found.append((code, f.eligible))
-        if f.landmark and not f.gone and len(out) > f.start:
+                found.append(code)
+        if f.landmark and not f.gone and "".join(out[f.start :]).strip():
             landmarks.append((f.start, len(out)))
         if f.tag not in INLINE:
             out.append(" ")
@@ -146,14 +143,14 @@ def parse(page: str | None, drop: frozenset[int] = frozenset()) -> tuple[str, li
         inside = top.inside
         gone, names = (True, "") if top.gone else _named_boilerplate(tag, m[3], inside)
         mark = tag in LANDMARK and not inside and not gone
-        kind = 0 if gone and top.gone or tag in INLINE or tag in LANDMARK or tag in ("html", "body") else 1 if tag in PARAGRAPH else 2
+        eligible = not (gone or inside or tag in INLINE or tag in LANDMARK or tag in ("html", "body"))
         if tag not in INLINE:
             out.append(" ")
         if not m[3].endswith("/") or tag not in ("svg", "path"):
-            stack.append(_Frame(tag, gone, inside or mark, len(out), f"{tag}{names}".encode("utf-8", "replace"), 0 if kind == 1 and (inside or mark) else kind, mark))
+            stack.append(_Frame(tag, gone, inside or mark, len(out), f"{tag}{names}".encode("utf-8", "replace"), eligible, mark))
     while len(stack) > 1:
         close()
-    spans = landmarks if any("".join(out[a:b]).strip() for a, b in landmarks) else [(0, len(out))]
+    spans = landmarks or [(0, len(out))]
     return " ".join(" ".join("".join(out[a:b]).split()) for a, b in spans).strip(), found
 
 
@@ -162,28 +159,25 @@ def host_of(url: Column) -> Column:
 
 
 def _subtrees(pages: DataFrame) -> DataFrame:
-    """page_id, k (hash of the html), host, code, kind: each subtree hash once per page."""
+    """page_id, k (hash of html and url), same (hash of the html), host, code: each subtree hash once per page."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            codes, kinds = [], []
-            for page in batch.column(3).to_pylist():
-                seen = dict(parse(page)[1])
-                codes.append(list(seen))
-                kinds.append(list(seen.values()))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(codes, pa.list_(pa.int64())), pa.array(kinds, pa.list_(pa.int32()))], names=["page_id", "k", "host", "codes", "kinds"])
+            codes = [list(set(parse(page)[1])) for page in batch.column(4).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(codes, pa.list_(pa.int64()))], names=["page_id", "k", "same", "host", "codes"])
 
-    rows = pages.select("page_id", "k", "host", "html").mapInArrow(run, "page_id long, k long, host string, codes array<long>, kinds array<int>")
-    return rows.select("page_id", "k", "host", F.explode(F.arrays_zip("codes", "kinds")).alias("x")).select("page_id", "k", "host", F.col("x.codes").alias("code"), F.col("x.kinds").alias("kind"))
+    rows = pages.select("page_id", "k", "same", "host", "html").mapInArrow(run, "page_id long, k long, same long, host string, codes array<long>")
+    return rows.select("page_id", "k", "same", "host", F.explode("codes").alias("code"))
 
 
-def extract(pages: DataFrame, many: int = MANY_PAGES, share: float = PARAGRAPH_SHARE) -> DataFrame:
+def extract(pages: DataFrame, many: int = MANY_PAGES, share: float = PAGE_SHARE) -> DataFrame:
     """pages: page_id, url, html. Returns page_id, url, text, n_chars and n_templates (subtree hashes deleted as templates)."""
-    keyed = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", F.xxhash64(F.coalesce("html", F.lit("")), F.coalesce("url", F.lit(""))).alias("k"), host_of(F.col("url")).alias("host"))
-    found = cut(_subtrees(keyed), "subtrees")
-    hosts = keyed.groupBy("host").agg(F.count(F.lit(1)).alias("pages"))
-    counts = found.groupBy("host", "code").agg(F.count(F.lit(1)).alias("n"), F.max("kind").alias("kind")).where(F.col("n") >= many)
-    templates = cut(counts.join(hosts, "host").where((F.col("kind") == 2) | (F.col("n") >= share * F.col("pages"))).select("host", "code"), "templates")
+    html, url = F.coalesce("html", F.lit("")), F.coalesce("url", F.lit(""))
+    keyed = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", F.xxhash64(html, url).alias("k"), F.xxhash64(html).alias("same"), host_of(F.col("url")).alias("host"))
+    found = cut(_subtrees(keyed.where("host <> ''")), "subtrees")
+    hosts = keyed.groupBy("host").agg(F.count_distinct("same").alias("pages"))
+    counts = found.groupBy("host", "code").agg(F.count_distinct("same").alias("n")).where(F.col("n") >= many)
+    templates = cut(counts.join(hosts, "host").where(F.col("n") >= share * F.col("pages")).select("host", "code"), "templates")
     drops = found.join(templates, ["host", "code"]).groupBy("page_id", "k").agg(F.collect_set("code").alias("drops")).select(F.col("page_id").alias("_p"), F.col("k").alias("_k"), "drops")
     met = keyed.join(drops, F.col("page_id").eqNullSafe(F.col("_p")) & (F.col("k") == F.col("_k")), "left")
 

@@ -254,6 +254,18 @@ def test_templates_of_a_site_are_deleted(spark):
     assert got[3] == "Text number 3 is here" and got[100] == "Follow us everywhere own" and got[101] == "" and got[202] == "shared par own 2"
 
 
+def test_content_of_landmarks_and_copies_of_a_page_stay(spark):
+    page = "<body><div class='wrap'><article><ul><li>same list</li></ul><div>same passage</div><p>own {}</p></article></div><p>after {}</p></body>"
+    rows = [(i, f"http://a.example/{i}", page.format(i, i)) for i in range(8)]
+    rows += [(100 + i, f"http://b.example/{i}", "<body><div><article>one article</article></div></body>") for i in range(8)]
+    rows += [(200 + i, f"http://c.example/{i}", "<body><div><p>copied text</p></div></body>") for i in range(8)]
+    rows += [(300 + i, f"http://d.example/{i}", f"<body>{'<div>rare passage</div>' if i < 6 else ''}<div>own {i}</div></body>") for i in range(60)]
+    rows += [(400 + i, None if i % 2 else "odd", f"<body><div>no host</div><div>own {i}</div></body>") for i in range(12)]
+    got = {r["page_id"]: r["text"] for r in html_extraction.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got[3] == "same list same passage own 3" and got[103] == "one article" and got[203] == "copied text"
+    assert got[303] == "rare passage own 3" and got[404] == "no host own 4" and got[405] == "no host own 5"
+
+
 # --- warc --------------------------------------------------------------------------------------------------------------------------------------
 
 
