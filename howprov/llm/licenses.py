@@ -1,7 +1,9 @@
 """License scans: sentences of known licences, recognised one by one, then ordered rules over what was recognised.
 
-A text is split at line ends and after . ! ? ; followed by white space; sentences are lower-cased (A-Z) and reduced to
-letters and digits. A sentence equal to a known one gets its identifier. A rule fires when its identifiers occur in order, with
+A text is split at line ends and after . ! ? ; followed by white space; pieces are lower-cased (A-Z) and reduced to
+letters and digits. A piece equal to a known sentence gets its identifier, and so do consecutive pieces that line ends alone
+separate and that give a known sentence together, so that hard-wrapped and commented notices are found; where two known sentences
+begin at one place, the longer one counts. A rule fires when its identifiers occur in order, with
 other recognised or unrecognised sentences allowed in between. Null or empty texts have no sentences and no licence. Every row
 gets one result row; rows with the same doc_id are scanned each for itself. The catalogue is a constant of this module, so its size is bounded.
 """
@@ -82,8 +84,16 @@ def sentence_pieces(texts: dict[int, str] = SENTENCES) -> dict[str, int]:
     return out
 
 
-def _normal(sentence: Column) -> Column:
-    return F.trim(F.regexp_replace(lowered(sentence), "[^a-z0-9]+", " "))
+def _marked(text: Column) -> Column:
+    """The lower-cased words of the text, with S for a sentence's end and L for line ends alone in place of the blank."""
+    ended = F.regexp_replace(F.regexp_replace(lowered(text), r"[.!?;]+[\x20\x09-\x0D]+", "S"), r"\n+", "L")
+    spaced = F.regexp_replace(ended, "[^a-z0-9SL]+", " ")
+    return F.btrim(F.regexp_replace(F.regexp_replace(spaced, " *+L[ L]*+", "L"), "[ L]*+S[ SL]*+", "S"))
+
+
+def known_pattern() -> str:
+    """Matches a known sentence in marked text from one mark to another; the longer of two is tried first."""
+    return "(?<![^SL])(?:" + "|".join(k.replace(" ", "[ L]") for k in sorted(sentence_pieces(), key=len, reverse=True)) + ")(?![^SL])"
 
 
 def rule_pattern(ids: tuple[int, ...]) -> str:
@@ -97,10 +107,8 @@ def scan(docs: DataFrame, rules: tuple = RULES) -> DataFrame:
     Stays in one pass without a shuffle: the catalogue is a literal, recognised identifiers are gathered within the row.
     """
     known = F.create_map(*[F.lit(x) for pair in sentence_pieces().items() for x in pair])
-    shortest = min(len(k) for k in sentence_pieces())  # to normalise never makes a sentence longer
-    parts = F.filter(F.split(F.coalesce("text", F.lit("")), SPLIT), lambda s: F.length(s) >= shortest)
-    likely = F.filter(F.transform(parts, _normal), lambda s: s.isin(*sentence_pieces()))
-    rows = docs.select("doc_id", F.transform(likely, lambda s: known[s]).alias("ids"))
+    hits = F.regexp_extract_all(_marked(F.coalesce("text", F.lit(""))), F.lit(known_pattern()), F.lit(0))
+    rows = docs.select("doc_id", F.transform(hits, lambda s: known[F.translate(s, "L", " ")]).alias("ids"))
     rows = rows.select("doc_id", F.size("ids").cast("long").alias("n_known"), F.when(F.size("ids") > 0, F.concat(F.lit("|"), F.array_join(F.col("ids").cast("array<string>"), "|"), F.lit("|"))).otherwise("").alias("sentence_ids"))
     found = F.array(*[F.when(F.col("sentence_ids").rlike(rule_pattern(ids)), F.lit(name)) for name, _, ids in rules])
     rows = rows.withColumn("f", F.array_sort(F.array_distinct(F.array_compact(found))))

@@ -233,6 +233,21 @@ def test_rules_need_their_order(spark):
     assert got == {0: ("MIT", "permissive"), 1: ("", "none"), 2: ("BSD-3-Clause", "permissive"), 3: ("GPL-3.0", "copyleft"), 4: ("", "none")}
 
 
+def test_wrapped_notices(spark):
+    import textwrap
+
+    s = licenses.SENTENCES
+    wrapped = lambda width, prefix, *parts: "\n".join(textwrap.fill(p, width, initial_indent=prefix, subsequent_indent=prefix, break_long_words=False, break_on_hyphens=False) if p else prefix.rstrip() for p in parts)
+    apache = wrapped(72, "# ", f"{s[102]};", s[103], s[104].rsplit(" ", 1)[0], "", s[104].rsplit(" ", 1)[1], "", f"Unless agreed to in writing, software {s[105]}")
+    mit = wrapped(78, "", "MIT License", "", s[202], "", s[203])
+    gpl = wrapped(70, " * ", f"{s[302]}", "", f"It is without any warranty.  {s[303]}").replace("\n", "\r\n")
+    bsd = wrapped(75, "// ", s[501], "", f"1. {s[502]}", "", f"2. {s[503]}", "", f"3. {s[504]}")
+    texts = [apache, mit, gpl, bsd, "Licensed under the Apache\nLicense, Version 2.0", "Licensed under CC BY 4.0 in part", "Licensed under. CC BY 4.0", f"of all.\n\n{s[401]}\n\n{s[401]}"]
+    got = {r["doc_id"]: (r["licenses"], r["license_class"], r["sentence_ids"]) for r in licenses.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert [got[i][0] for i in range(5)] == ["Apache-2.0", "MIT", "GPL-3.0", "BSD-3-Clause", "Apache-2.0"] and got[2][1] == "copyleft"
+    assert got[0][2] == "|102|103|104|" and got[3][2] == "|501|502|503|504|" and got[5] == got[6] == ("", "none", "") and got[7][2] == "|401|401|"
+
+
 # --- html --------------------------------------------------------------------------------------------------------------------------------------
 
 
