@@ -164,6 +164,13 @@ def _confirmed(edges: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return cut(common.where(100 * F.col("c") >= percent * (F.col("t") - F.col("c"))).select("a", "b").distinct(), "links")
 
 
+def _of_one_document(usable: DataFrame, classes: DataFrame) -> DataFrame:
+    """a, b: each doc_id with more than one set and the representatives of its sets."""
+    several = usable.groupBy("doc_id").agg(*[f(c).alias(f"{f.__name__}_{c}") for f in (F.min, F.max) for c in ("d1", "d2")]).where("min_d1 <> max_d1 or min_d2 <> max_d2").select("doc_id")
+    own = usable.join(cut(several, "several-sets"), "doc_id").select("doc_id", "d1", "d2").distinct().join(classes, ["d1", "d2"])
+    return cut(own.where("doc_id <> v").select(F.col("v").alias("a"), F.col("doc_id").alias("b")).distinct(), "one-document")
+
+
 def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     """docs: doc_id, text. Returns doc_id, n_shingles, component_id (smallest doc_id reachable), kept; one row per input row."""
     rows = cut(signatures(docs, k), "signatures")
@@ -177,7 +184,9 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     sets = cut(full_sets(texts, k), "sets")
     members = cut(members.drop("size").join(named, "v"), "members")
     near = F.expr(f"100 * least(n, hub_n) >= {percent} * greatest(n, hub_n)") & _alike("sketch", "hub_sketch", percent)
-    links, labels, tested, hubs_each, turn = None, None, None, 1, 0
+    tested, hubs_each, turn = None, 1, 0
+    links = _of_one_document(usable, classes)
+    labels = None if links.isEmpty() else components(links)
     while True:  # what is left of each bucket: members that haven't been its hub, in more than one component
         known = members.withColumn("c", F.col("v")) if labels is None else members.join(labels, F.col("v") == F.col("vertex"), "left").withColumn("c", F.coalesce("component", "v")).drop("vertex", "component")
         mixed = cut(known.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo < hi").select("key"), "mixed")
@@ -202,8 +211,8 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
         pairs = cut(pairs if tested is None else pairs.join(tested, ["a", "b"], "left_anti"), "candidates")
         tested = pairs if tested is None else tested.unionByName(pairs)
         found = _confirmed(pairs, sets, percent)
-        if links is None or not found.isEmpty():
-            links = found if links is None else cut(links.unionByName(found), "all-links")
+        if labels is None or not found.isEmpty():
+            links = cut(links.unionByName(found), "all-links")
             labels = components(links)
         members = cut(known.join(hubs.select("key", F.col("hub").alias("v")), ["key", "v"], "left_anti").drop("c"), "members")
         discard(known, hubs)

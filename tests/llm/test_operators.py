@@ -170,6 +170,14 @@ def test_documents_without_or_with_repeated_id(spark):
 # --- nearest neighbours ------------------------------------------------------------------------------------------------------------------------
 
 
+def test_repeated_id_links_its_texts(spark):
+    x, y, z = (" ".join(f"{p}{i}" for i in range(60)) for p in "xyz")
+    rows = [(1, x), (5, x), (5, y), (7, y), (8, y + " tail"), (9, z), (None, z)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {(r["doc_id"], r["component_id"], r["kept"]) for r in neardup.near_duplicates(docs).collect()}
+    assert got == {(1, 1, True), (5, 1, False), (7, 1, False), (8, 1, False), (9, 9, True), (None, None, True)}
+
+
 def test_nearest_neighbours(spark, tmp_path):
     rng = np.random.default_rng(1)
     rows = [(i, [float(x) for x in rng.normal(i % 7, 1.0, 16)], 0) for i in range(900)]
