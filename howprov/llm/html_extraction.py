@@ -3,7 +3,8 @@
 Pages are tokenised once into nested elements. Every element subtree that can be a template gets a 64-bit hash of its tags, classes and text;
 Spark counts the hashes per host, and subtrees that recur on many of a host's different pages (equal html counts once) and on a share of
 them are deleted from those pages, whatever their markup. Menus, headers, footers, sidebars, notices, adverts, forms, scripts, styles and reader comments go by their tags, roles and class names. Of the
-rest, the article or main landmark is the text, or the body where a page has none.
+rest, the article or main landmark is the text, or the body where a page has none. A landmark inside an element that goes by its name only, such as
+a layout wrapper with a sidebar word in its class, is the text of a page without other landmarks; an article in a list of comments or related pages, only where the body has no text either.
 
 What lies inside a landmark or contains one is never a template: passages, lists and tables that articles of a site share are content. Null html is empty. Each row gives one row;
 rows with the same page_id are pages of their own. A page with a null or odd url is a host of its own, so it has no templates. Broken markup never raises: unclosed
@@ -36,6 +37,10 @@ BOILERPLATE = frozenset(
     "ad ads advert adverts advertisement advertising sponsor sponsored promo promotion comment comments reader-comments disqus respond replies reply share sharing social related recommended newsletter subscribe signup login search pagination pager "
     "widget widgets skip-link complementary contentinfo dialog alertdialog toc-nav form paywall".split()
 )
+#: Those of them that name lists of comments or of other articles.
+LISTS = frozenset("comment comments reader-comments disqus respond replies reply related recommended sponsor sponsored promo promotion".split())
+#: Why an element isn't the article: its name, the name of a list, or its tag or being hidden.
+NAMED, LISTED, NEVER = 1, 2, 3
 HEADER_WORDS = frozenset(("header", "head", "top"))
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?/][^>]*>", re.S)
 ATTR = re.compile(r"(?:^|\s)(class|id|role|style|hidden|aria-hidden)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?(?=[\s/]|$)", re.I)
@@ -46,24 +51,24 @@ MANY_PAGES, PAGE_SHARE = 5, 0.2
 class _Frame:
     __slots__ = ("tag", "gone", "inside", "start", "digest", "eligible", "landmark")
 
-    def __init__(self, tag: str, gone: bool, inside: bool, start: int, seed: bytes, eligible: bool, landmark: bool):
+    def __init__(self, tag: str, gone: int, inside: bool, start: int, seed: bytes, eligible: bool, landmark: int):
         self.tag, self.gone, self.inside, self.start, self.eligible, self.landmark = tag, gone, inside, start, eligible, landmark
         self.digest = xxhash.xxh3_64(seed)
 
 
-def _named_boilerplate(tag: str, attrs: str, inside: bool) -> tuple[bool, str]:
-    """Whether tag, role or class says that this isn't the article, and the class text."""
-    gone, names = tag in GONE or (tag == "header" and not inside), ""
+def _named_boilerplate(tag: str, attrs: str, inside: bool) -> tuple[int, str]:
+    """What says that this isn't the article (0: nothing), and the class text."""
+    gone, names = NEVER if tag in GONE or (tag == "header" and not inside) else 0, ""
     if attrs:
         for name, a, b, c in ATTR.findall(attrs):
             name, value = name.lower(), (a or b or c).lower()
             if name == "hidden" or name == "aria-hidden" and value == "true" or name == "style" and "display:none" in value.replace(" ", ""):
-                gone = True
+                gone = NEVER
             elif name in ("class", "id", "role"):
                 names += " " + value
                 for word in value.replace("_", "-").split():
                     if tag not in ("body", "html") and (word in BOILERPLATE or word.split("-")[0] in BOILERPLATE and tag not in LANDMARK or not inside and word in HEADER_WORDS and tag == "div"):
-                        gone = True
+                        gone = max(gone, LISTED if word in LISTS or word.split("-")[0] in LISTS else NAMED)
     return gone, names
 
 
@@ -74,7 +79,8 @@ def parse(page: str | None, drop: frozenset[int] = frozenset()) -> tuple[str, li
     out: list[str] = []  # text and spaces of the body; landmark texts are slices of it
     found: list[int] = []
     landmarks: list[tuple[int, int]] = []
-    stack = [_Frame("", False, False, 0, b"", False, False)]
+    spare: tuple[list[str], list[str]] = ([], [])  # texts of landmarks in elements that go by their name, last those in lists
+    stack = [_Frame("", 0, False, 0, b"", False, 0)]
 
     def close() -> None:
         f = stack.pop()
@@ -86,7 +92,11 @@ def parse(page: str | None, drop: frozenset[int] = frozenset()) -> tuple[str, li
             elif any(x != " " for x in out[f.start : f.start + 3]) or "".join(out[f.start :]).strip():
                 found.append(code)
         if f.landmark and not f.gone and "".join(out[f.start :]).strip():
-            landmarks.append((f.start, len(out)))
+            if f.landmark == 1:
+                landmarks.append((f.start, len(out)))
+            else:
+                spare[f.landmark - 2].append("".join(out[f.start :]))
+                del out[f.start :]
         if f.tag not in INLINE:
             out.append(" ")
 
@@ -141,17 +151,25 @@ def parse(page: str | None, drop: frozenset[int] = frozenset()) -> tuple[str, li
                 out.append(" ")
             continue
         inside = top.inside
-        gone, names = (True, "") if top.gone else _named_boilerplate(tag, m[3], inside)
-        mark = tag in LANDMARK and not inside and not gone
+        gone, names = (NEVER, "") if top.gone == NEVER else _named_boilerplate(tag, m[3], inside)
+        mark = 0
+        if tag in LANDMARK and not inside and not gone:
+            mark = 1 if not top.gone else 3 if top.gone == LISTED and tag != "main" else 2
+        elif top.gone:
+            gone, names = max(gone, top.gone), ""
         eligible = not (gone or inside or tag in INLINE or tag in LANDMARK or tag in ("html", "body"))
         if tag not in INLINE:
             out.append(" ")
         if not m[3].endswith("/") or tag not in ("svg", "path"):
-            stack.append(_Frame(tag, gone, inside or mark, len(out), f"{tag}{names}".encode("utf-8", "replace"), eligible, mark))
+            stack.append(_Frame(tag, gone, inside or mark > 0, len(out), f"{tag}{names}".encode("utf-8", "replace"), eligible, mark))
     while len(stack) > 1:
         close()
-    spans = landmarks or [(0, len(out))]
-    return " ".join(" ".join("".join(out[a:b]).split()) for a, b in spans).strip(), found
+    if landmarks:
+        texts = ["".join(out[a:b]) for a, b in landmarks]
+    else:
+        body = "".join(out)
+        texts = spare[0] or ([body] if body.strip() else spare[1])
+    return " ".join(" ".join(t.split()) for t in texts).strip(), found
 
 
 def host_of(url: Column) -> Column:

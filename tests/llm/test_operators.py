@@ -289,6 +289,17 @@ def test_content_of_landmarks_and_copies_of_a_page_stay(spark):
     assert got[303] == "rare passage own 3" and got[404] == "no host own 4" and got[405] == "no host own 5"
 
 
+def test_landmarks_in_wrappers_with_boilerplate_names():
+    text = lambda page: html_extraction.parse(page)[0]
+    for name in ("class='sidebar-right'", "class='search-results'", "class='ad-free'", "class='form-page'", "id='top'", "class='comments-open'"):
+        assert text(f"<body><div {name}><nav>n</nav><article><p>own</p><div class='ad'>buy</div></article></div></body>") == "own"
+    assert text("<body><div class='sidebar'>s<div><main>own</main></div>t</div><p>imprint</p></body>") == "own"
+    assert text("<body><article>own</article><div class='related'><article>other</article></div></body>") == "own"
+    assert text("<body><div>own</div><div id='comments'><article>first!</article></div></body>") == "own"
+    assert text("<body><article>own<div class='sidebar'><article>x</article></div></article></body>") == "own"
+    assert text("<body><div class='sidebar'>s</div><nav><article>x</article></nav><div hidden><article>y</article></div>own</body>") == "own"
+
+
 # --- warc --------------------------------------------------------------------------------------------------------------------------------------
 
 
