@@ -3,7 +3,8 @@
 Each text's counts are turned into five statistics; for every (language, source), every language and the whole table, location and
 scatter of the statistics are estimated by the minimum covariance determinant: from a start at medians and absolute
 deviations, concentration steps re-estimate mean and covariance from the ``half`` of rows that lie nearest. A row is rejected when
-its squared Mahalanobis distance, scaled so that the median agrees with the chi-square law, is over ``cutoff``. A row is measured against the finest of its
+its squared Mahalanobis distance is over ``cutoff``. Distances are scaled down where their median is over that of the chi-square law, never
+up: fixed floors widen the scatter, so medians are mostly below it and the cutoff is looser than the quantile that it is named after. A row is measured against the finest of its
 groups that has ``min_rows`` rows; a table with fewer rows has no outliers.
 
 Rows that fail the base rules are neither measured nor used for estimates. Null and empty texts have no words and fail. Null language and
@@ -21,7 +22,7 @@ from pyspark.sql import functions as F
 from .common import SPACES, bounded, cut, table, words
 
 P = 5
-#: Median and 0.99999 quantile of the chi-square law with five degrees of freedom.
+#: Median and 0.99999 quantile of the chi-square law with five degrees of freedom; a bound only, as floors make distances smaller.
 CHI_MEDIAN, CUTOFF = 4.3515, 30.86
 #: Spread that every statistic has at least; what varies less is no sign of junk.
 FLOORS = (0.5, 0.06, 0.7, 0.12, 0.12)
@@ -90,7 +91,7 @@ def _inverse(moments: DataFrame) -> DataFrame:
 
 
 def estimates(rows: DataFrame, half: float = 0.75, steps: int = 3, min_rows: int = 50) -> DataFrame:
-    """rows: g (group) and x0..x4. Per group with ``min_rows`` rows: m_i, q_ij and ``scale``, the factor that makes distances chi-square."""
+    """rows: g (group) and x0..x4. Per group with ``min_rows`` rows: m_i, q_ij and ``scale``, the factor, 1 at most, that brings a larger median down to the chi-square law's."""
     enough = rows.groupBy("g").agg(F.count(F.lit(1)).alias("n"), *[F.percentile_approx(x, 0.5, 2000).alias(f"m{i}") for i, x in enumerate(X)]).where(F.col("n") >= min_rows)
     centre = bounded(cut(enough.drop("n"), "mcd-centre"))
     spread = rows.join(centre, "g").groupBy("g").agg(*[F.first(f"m{i}").alias(f"m{i}") for i in range(P)], *[(1.4826 * F.percentile_approx(F.abs(F.col(x) - F.col(f"m{i}")), 0.5, 2000) + FLOORS[i]).alias(f"s{i}") for i, x in enumerate(X)])
