@@ -1,4 +1,4 @@
-"""Named queries over the given tables, each with SQL that says the same, for all methods, variants, baselines, measures and workloads."""
+"""Named queries over the given tables, each with SQL that says the same, for methods, variants, baselines, measures and workloads; the README says which versions of the templates are left out."""
 
 from __future__ import annotations
 
