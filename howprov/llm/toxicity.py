@@ -25,8 +25,8 @@ from pyspark.sql import functions as F
 
 from .common import cut, table
 
-#: Parameters of the fit: labelled rows, words looked at, terms, and the evidence (standard scores) that a term needs.
-SAMPLE_ROWS, CANDIDATES, MAX_TERMS, LEAST_EVIDENCE = 20_000, 20_000, 400, 3.0
+#: Parameters of the fit: labelled rows, words looked at, and the evidence (standard scores) that a term needs.
+SAMPLE_ROWS, CANDIDATES, LEAST_EVIDENCE = 20_000, 20_000, 3.0
 THRESHOLD = 0.7
 CACHED = 100_000
 WINDOW = 5
@@ -213,7 +213,7 @@ def hash_of(words: list[str]) -> int:
     return zlib.crc32(joined) << 31 ^ zlib.adler32(joined)
 
 
-def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS, max_terms: int = MAX_TERMS, evidence: float = LEAST_EVIDENCE) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS, evidence: float = LEAST_EVIDENCE) -> Model:
     """Learns from at most ``sample_rows`` labelled rows, chosen by a hash of doc_id; only those, terms and sums reach the driver."""
     usable = labels.where(F.col("doc_id").isNotNull() & F.col("toxic").isin(0, 1) & ~held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
     chosen = usable.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows)
@@ -225,7 +225,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS, max_
     t, c = F.col("t") + 0.5, F.col("c") + 0.5
     odds = F.log(t / F.greatest(n1 - F.col("t") + 0.5, F.lit(0.5))) - F.log(c / F.greatest(n0 - F.col("c") + 0.5, F.lit(0.5)))
     ranked = _evidence(sample, CANDIDATES).withColumn("odds", odds).withColumn("z", odds / F.sqrt(1 / t + 1 / c)).where((F.col("z") >= evidence) & (F.col("odds") >= 2.0))
-    best = ranked.orderBy(F.desc("z"), "word").limit(max_terms).collect()
+    best = ranked.orderBy(F.desc("z"), "word").collect()  # all with enough evidence; CANDIDATES bounds them
     model = Model([r["word"] for r in best], [r["odds"] for r in best], bias=math.log(share / (1 - share)))
     model.ignored = frozenset(_misspelled_by_chance(sample, model))
     x, y = _training(sample, model)

@@ -377,6 +377,15 @@ def test_held_out_accuracy_and_misspelled_terms(spark, tmp_path):
     assert got[5000]["score"] > got[5001]["score"] == got[5002]["score"] and got[5001]["predicted"] == 0
 
 
+def test_all_terms_with_evidence_are_kept(spark):
+    rnd = random.Random(6)
+    word = lambda letters: "".join(rnd.choice(letters) for _ in range(9))
+    terms, plain = sorted({word("bcdfgkmpvz") for _ in range(500)}), [word("aeilnorstu") for _ in range(600)]
+    rows = [(i, " ".join(rnd.sample(terms, 60 if i % 3 == 0 else 0) + rnd.sample(plain, 30)), int(i % 3 == 0)) for i in range(1800)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, toxic int")
+    assert sorted(toxicity.fit(docs.drop("toxic"), docs.select("doc_id", "toxic")).terms) == terms
+
+
 def test_mentions_count_less():
     m = toxicity.Model(["wretchling"], [5.0])
     look = m.lookup()
