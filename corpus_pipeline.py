@@ -36,7 +36,7 @@ def keep_distinct(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def keep_mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents picked by the target weights; the last one of each leaf's prefix stays whole."""
+    """Documents picked by the target weights; the last one of each leaf's prefix stays whole. Rows without doc_id use up budget, yet none of them stays."""
     picked = mixing.mix(mixing.counted(docs), budget_percent=MIX_PERCENT, max_epochs=1).select("doc_id").distinct()
     return docs.join(cut(picked, "picked"), "doc_id", "left_semi").select(*docs.columns)
 
