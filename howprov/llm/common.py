@@ -3,11 +3,14 @@
 from __future__ import annotations
 
 import atexit
+import re
 import sys
 import tempfile
+import threading
 import types
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 from typing import Any
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -24,21 +27,56 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share: ``spark.checkpoint.dir``, or a temporary one where it is unset (tests)."""
+    """The folder that all executors share: ``spark.checkpoint.dir``. Where it is unset, a session of one machine (tests) gets a temporary one; on a cluster that is an error."""
     where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not where:
+        if not re.fullmatch(r"local(\[[^]]*\])?", spark.sparkContext.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         where = getattr(shared_dir, "own", None) or tempfile.mkdtemp(prefix="howprov-")
         shared_dir.own = where
     return where.rstrip("/")
 
 
+#: Paths written within each ``temporary`` block that is open, innermost last.
+_blocks = threading.local()
+
+
+def _open_blocks() -> list[dict[str, None]]:
+    if not hasattr(_blocks, "open"):
+        _blocks.open = []
+    return _blocks.open
+
+
 def scratch(spark: SparkSession, label: str) -> str:
-    """A fresh path in the shared folder, removed when the driver's Python ends."""
+    """A fresh path in the shared folder, removed when the ``temporary`` block around it or, outside of any, the driver's Python ends."""
     path = f"{shared_dir(spark)}/howprov-{label}-{uuid.uuid4().hex}"
     atexit.register(remove, spark, path)
+    if _open_blocks():
+        _open_blocks()[-1][path] = None
     return path
 
 
+@contextmanager
+def temporary(spark: SparkSession) -> Iterator[Callable[[DataFrame], DataFrame]]:
+    """Removes at its end what ``cut`` wrote within, but for tables that were passed to the function it gives; those belong to the block around."""
+    mine: dict[str, None] = {}
+    _open_blocks().append(mine)
+
+    def keep(df: DataFrame) -> DataFrame:
+        path = df._written_at
+        mine.pop(path, None)
+        if len(_open_blocks()) > 1:
+            _open_blocks()[-2][path] = None
+        return df
+
+    try:
+        yield keep
+    finally:
+        _open_blocks().remove(mine)
+        for path in mine:
+            remove(spark, path)
+
+
 def remove(spark: SparkSession, path: str) -> None:
     """Delete ``path`` on whatever store holds it; a session that has ended leaves nothing to do."""
     if spark.sparkContext._jsc is None or spark.sparkContext._gateway is None:
@@ -106,6 +144,17 @@ def bounded(df: DataFrame, rows: int = 100_000) -> DataFrame:
     return F.broadcast(df) if df.count() <= rows else df
 
 
+def fresh_names(df: DataFrame, *names: str) -> list[str]:
+    """The names, each with as many underscores before it as it takes to differ from all columns of df."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name = f"_{name}"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def worker_cache(name: str, make: Callable[[], Any]) -> Any:
     """What one task has learned, such as ids of words, kept in the Python process for the next; a worker keeps one such thing at a time."""
     caches = sys.modules.setdefault("howprov_worker_state", types.ModuleType("howprov_worker_state")).__dict__.setdefault("caches", {})
