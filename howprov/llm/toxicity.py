@@ -25,8 +25,8 @@ from pyspark.sql import functions as F
 
 from .common import cut, table
 
-#: Parameters of the fit: labelled rows, words looked at, and the evidence (standard scores) that a term needs.
-SAMPLE_ROWS, CANDIDATES, LEAST_EVIDENCE = 20_000, 20_000, 3.0
+#: Parameters of the fit: labelled rows, different surroundings that a term needs in toxic texts, its evidence (standard score) and log odds.
+SAMPLE_ROWS, LEAST_SURROUNDINGS, LEAST_EVIDENCE, LEAST_ODDS = 20_000, 3, 3.0, 2.0
 THRESHOLD = 0.7
 CACHED = 100_000
 WINDOW = 5
@@ -88,10 +88,11 @@ def matches(root: Node, word: str, edits: int) -> list[tuple[int, int]]:
 
 
 class _Lookup(dict):
-    """word -> (term, distance) of the nearest term, or None; ``ignored`` words are never misspellings.
+    """A word as it stands in a text -> (term, distance) of the term nearest to it in lower case, or None; ``ignored`` words are never misspellings.
 
-    Of a term cut into edits + 1 parts, one stays whole; the first and last keep their ends. Only words that
-    show such a part at a fitting length are run against the trie.
+    Of a term cut into edits + 1 parts, one stays whole in any misspelling. Where it is the first, the word's automaton runs from the
+    trie node behind that part only; where it is the last, from the node of a trie of terms read backwards; a middle part names its terms.
+    Each term is found with its true distance by the part that the best alignment leaves whole.
     """
 
     def __init__(self, terms: list[str], ignored: frozenset[str]):
@@ -100,29 +101,45 @@ class _Lookup(dict):
         self.exact = {t: i for i, t in enumerate(terms)}
         self.kinds = []
         for k in (1, 2):
-            own = [t for t in terms if allowed_edits(t) == k]
-            heads, tails, inner, lengths = {}, {}, set(), set()
-            for t in own:
+            own = [(i, t) for i, t in enumerate(terms) if allowed_edits(t) == k]
+            heads, tails, middles, lengths = {}, {}, {}, set()
+            for i, t in own:
                 n = len(t)
-                cuts = [n * i // (k + 1) for i in range(k + 2)]
-                heads.setdefault(cuts[1], set()).add(t[: cuts[1]])
-                tails.setdefault(n - cuts[k], set()).add(t[cuts[k] :])
-                inner |= {t[cuts[i] : cuts[i + 1]] for i in range(1, k)}
+                cuts = [n * j // (k + 1) for j in range(k + 2)]
+                heads.setdefault(t[: cuts[1]], []).append((i, t[cuts[1] :]))
+                tails.setdefault(t[: cuts[k] - 1 : -1], []).append((i, t[: cuts[k]][::-1]))
+                for j in range(1, k):
+                    middles.setdefault(t[cuts[j] : cuts[j + 1]], []).append((i, t, cuts[j]))
                 lengths |= set(range(n - k, n + k + 1))
             if own:
-                self.kinds.append((k, trie(own), own, lengths, heads, tails, inner))
-
-    def __missing__(self, word: str) -> tuple[int, int] | None:
-        best = None
+                sides = [({len(x) for x in side}, {x: ([i for i, _ in some], trie([rest for _, rest in some])) for x, some in side.items()}) for side in (heads, tails)]
+                self.kinds.append((k, lengths, sides, {len(x) for x in middles}, middles))
+
+    def _near(self, word: str) -> Iterator[tuple[int, int]]:
+        """(distance, term) of terms of more than four letters; a term may come up more than once, once at least with its distance."""
+        for k, lengths, sides, sizes, middles in self.kinds:
+            if len(word) not in lengths:
+                continue
+            for (wide, parts), way in zip(sides, (word, word[::-1]), strict=True):
+                for n in wide:
+                    if part := parts.get(way[:n]):
+                        for j, d in matches(part[1], way[n:], k):
+                            yield d, part[0][j]
+            for n in sizes:
+                for at in range(len(word) - n + 1):
+                    for i, term, place in middles.get(word[at : at + n], ()):
+                        if abs(at - place) < k:
+                            for _, d in matches(trie([term]), word, k):
+                                yield d, i
+
+    def __missing__(self, written: str) -> tuple[int, int] | None:
+        best, word = None, written.lower()
         if word in self.exact:
             best = (self.exact[word], 0)
         elif word not in self.ignored:
-            for k, root, own, lengths, heads, tails, inner in self.kinds:
-                if len(word) in lengths and (any(word[:n] in h for n, h in heads.items()) or any(word[-n:] in h for n, h in tails.items()) or any(x in word for x in inner)):
-                    near = [(d, self.exact[own[i]]) for i, d in matches(root, word, k)]
-                    if near and (best is None or min(near)[0] < best[1]):
-                        best = min(near)[::-1]
-        self[word] = best
+            found = min(self._near(word), default=None)
+            best = found and found[::-1]
+        self[written] = best
         return best
 
 
@@ -139,7 +156,7 @@ def _mentioned(text: str, low: int, high: int, around: list[str]) -> bool:
                 return True
         elif before.rfind(opened) > before.rfind(closed) and closed in after:
             return True
-    return any(w in REPORT for w in around)
+    return any(w.lower() in REPORT for w in around)
 
 
 @dataclass
@@ -159,7 +176,7 @@ class Model:
             return 0.0, 0.0, 0.0
         if len(lookup) > CACHED:
             lookup.clear()
-        words = WORD.findall(text.lower())
+        words = WORD.findall(text)
         found = [(i, hit) for i, hit in enumerate(map(lookup.__getitem__, words)) if hit]
         if not found:
             return 0.0, 0.0, 0.0
@@ -167,7 +184,7 @@ class Model:
         sums = [0.0, 0.0, 0.0]
         for i, (term, distance) in found:
             near = words[max(0, i - WINDOW) : i] + words[i + 1 : i + 1 + WINDOW]
-            told = i < len(spans) and len(spans) == len(words) and _mentioned(text, *spans[i], near)
+            told = _mentioned(text, *spans[i], near)
             sums[2 if told else 1 if distance else 0] += self.weights[term]
         return math.log1p(sums[0]), math.log1p(sums[1]), math.log1p(sums[2])
 
@@ -187,7 +204,7 @@ def _surroundings(rows: DataFrame, only: frozenset[str] | None) -> DataFrame:
         for batch in batches:
             found = set()
             for text in batch.column(0).to_pylist():
-                words, seen = WORD.findall(text.lower()), set()
+                words, seen = [w.lower() for w in WORD.findall(text)], set()
                 for i, w in enumerate(words):
                     if w not in seen and (only is None or w in only):
                         seen.add(w)
@@ -198,9 +215,9 @@ def _surroundings(rows: DataFrame, only: frozenset[str] | None) -> DataFrame:
     return rows.select("text").mapInArrow(run, "word string, around long").distinct().groupBy("word").agg(F.count(F.lit(1)).alias("n"))
 
 
-def _evidence(sample: DataFrame, candidates: int) -> DataFrame:
-    """word, t, c: different surroundings in toxic and in other texts, for the ``candidates`` words most frequent in toxic ones."""
-    toxic = _surroundings(sample.where("toxic = 1"), None).where("n >= 3").orderBy(F.desc("n"), "word").limit(candidates).collect()
+def _evidence(sample: DataFrame, least: int) -> DataFrame:
+    """word, t, c: different surroundings in toxic and in other texts, for all words with ``least`` of them in toxic ones; the sample bounds their number."""
+    toxic = _surroundings(sample.where("toxic = 1"), None).where(F.col("n") >= least).collect()
     named = sample.sparkSession.createDataFrame([(r["word"], r["n"]) for r in toxic], "word string, t long")
     other = _surroundings(sample.where("toxic = 0"), frozenset(r["word"] for r in toxic))
     return named.join(other, "word", "left").select("word", "t", F.coalesce("n", F.lit(0)).alias("c"))
@@ -224,8 +241,8 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS, evid
         return Model(bias=math.log(share / (1 - share)))
     t, c = F.col("t") + 0.5, F.col("c") + 0.5
     odds = F.log(t / F.greatest(n1 - F.col("t") + 0.5, F.lit(0.5))) - F.log(c / F.greatest(n0 - F.col("c") + 0.5, F.lit(0.5)))
-    ranked = _evidence(sample, CANDIDATES).withColumn("odds", odds).withColumn("z", odds / F.sqrt(1 / t + 1 / c)).where((F.col("z") >= evidence) & (F.col("odds") >= 2.0))
-    best = ranked.orderBy(F.desc("z"), "word").collect()  # all with enough evidence; CANDIDATES bounds them
+    ranked = _evidence(sample, LEAST_SURROUNDINGS).withColumn("odds", odds).withColumn("z", odds / F.sqrt(1 / t + 1 / c)).where((F.col("z") >= evidence) & (F.col("odds") >= LEAST_ODDS))
+    best = ranked.orderBy(F.desc("z"), "word").collect()  # all with enough evidence; the sample bounds them
     model = Model([r["word"] for r in best], [r["odds"] for r in best], bias=math.log(share / (1 - share)))
     model.ignored = frozenset(_misspelled_by_chance(sample, model))
     x, y = _training(sample, model)
@@ -239,7 +256,7 @@ def _misspelled_by_chance(sample: DataFrame, model: Model) -> list[str]:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         look = model.lookup()
         for batch in batches:
-            near = {w for text in batch.column(0).to_pylist() for w in set(WORD.findall(text.lower())) if (hit := look[w]) and hit[1]}
+            near = {w.lower() for text in batch.column(0).to_pylist() for w in set(WORD.findall(text)) if (hit := look[w]) and hit[1]}
             yield pa.RecordBatch.from_arrays([pa.array(sorted(near), pa.string())], names=["word"])
 
     return [r["word"] for r in sample.where("toxic = 0").select("text").mapInArrow(run, "word string").distinct().collect()]
