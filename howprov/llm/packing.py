@@ -14,6 +14,9 @@ are packed as often as they occur; a null doc_id is a value like any other. An e
 
 from __future__ import annotations
 
+import json
+import os
+import re
 import zlib
 from collections.abc import Callable, Iterator
 
@@ -32,38 +35,84 @@ CACHED = 100_000
 STRING_TOKENS = 64 * CAPACITY
 
 
+#: What the tokenizer's normaliser and splitter do to words of these characters, said in our own patterns; words stand on lines.
+PLAIN_WORD, PLAIN_LINES = re.compile("[!-~À-ÖØ-öø-ÿ]+"), re.compile("[\n!-~À-ÖØ-öø-ÿ]*")
+PLAIN_PARTS = re.compile("\n|'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^\na-z0-9ß-öø-ÿ]+")
+SPLITTER = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+
+
+#: The bytes of such words that aren't their own letter in a byte-level vocabulary; they are numbered from 256 on, after the 33 below and the blank.
+ODD_BYTE = re.compile("[\x7f-\xa0\xad]")
+ODD_LETTER = {chr(b): chr(256 + 33 + i) for i, b in enumerate((*range(0x7F, 0xA1), 0xAD))}
+
+
 class WordIds(dict):
     """Ids of white-space-free words as little-endian bytes, ``width`` each; merges never cross white space, so a text's ids are its words' ids in turn.
 
-    The first CACHED words stay; further ones are known for the texts at hand only.
+    The first CACHED words stay; further ones are known for the texts at hand only. Words of plain letters, digits and signs are cut into
+    the tokenizer's parts here and meet its merges alone, without the normaliser and splitter that take most of its time; all others go the whole way.
     """
 
     def __init__(self, path: str):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         super().__init__()
-        tokenizer = Tokenizer.from_file(path)
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
+        tokenizer = Tokenizer.from_str(json.dumps(spec))
         self.encode, self.width, self.now = tokenizer.encode, 2 if tokenizer.get_vocab_size() <= 1 << 16 else 4, {}
+        self.merge = None
+        model, steps = spec["model"], (spec.get("pre_tokenizer") or {}).get("pretokenizers") or [{}]
+        kinds = [x.get("type") for x in (spec.get("normalizer") or {}).get("normalizers") or []]
+        if kinds == ["NFC", "Replace", "Lowercase"] and [x.get("type") for x in steps] == ["Split", "ByteLevel"] and steps[0]["pattern"] == {"Regex": SPLITTER} and model["type"] == "BPE" and model.get("end_of_word_suffix"):
+            self.merge = Tokenizer.from_str(json.dumps(spec | {"normalizer": None, "pre_tokenizer": {"type": "WhitespaceSplit"}})).encode_batch_fast
+            self.last = np.zeros(tokenizer.get_vocab_size(), bool)  # ids that end a part
+            self.last[[i for w, i in model["vocab"].items() if w.endswith(model["end_of_word_suffix"])]] = True
 
     def __missing__(self, word: bytes) -> bytes:
         return self.now[word]
 
     def learn(self, new: list[bytes]) -> None:
-        """Thousands of new words in one call: each id belongs to the word that its offset lies in."""
+        """Thousands of new words in one call."""
         self.now = {}
         for i in range(0, len(new), 20_000):
-            self._learn(new[i : i + 20_000])
+            words = new[i : i + 20_000]
+            lines = b"\n".join(words).decode()
+            if self.merge is not None and PLAIN_LINES.fullmatch(lines):
+                self._learn_plain(words, lines)
+                continue
+            texts = lines.split("\n")
+            plain = [self.merge is not None and PLAIN_WORD.fullmatch(t) is not None for t in texts]
+            if any(plain):
+                self._learn_plain([w for w, p in zip(words, plain, strict=True) if p], "\n".join(t for t, p in zip(texts, plain, strict=True) if p))
+            self._learn([w for w, p in zip(words, plain, strict=True) if not p], [t for t, p in zip(texts, plain, strict=True) if not p])
         if len(self) < CACHED:
             self.update(self.now)
 
-    def _learn(self, new: list[bytes]) -> None:
-        texts = [w.decode() for w in new]
+    def _keep(self, words: list[bytes], ids: np.ndarray, at: np.ndarray) -> None:
+        data, at = ids.astype(f"<u{self.width}").tobytes(), (at * self.width).tolist()
+        self.now.update(zip(words, (data[a:b] for a, b in zip(at[:-1], at[1:], strict=True)), strict=True))
+
+    def _learn_plain(self, words: list[bytes], lines: str) -> None:
+        """Parts with a blank between them, line ends too; an id that ends a part says where the next one begins."""
+        parts = PLAIN_PARTS.findall(lines.lower())
+        spaced = " ".join(parts)
+        signs = np.frombuffer(spaced.encode("latin-1"), np.uint8)
+        line_ends = np.flatnonzero(signs == 10)
+        before = np.cumsum(signs == 32)[line_ends] - np.arange(len(line_ends))  # parts before each line end
+        letters = spaced.encode().decode("latin-1")
+        letters = letters if spaced.isascii() else ODD_BYTE.sub(lambda m: ODD_LETTER[m[0]], letters)
+        ids = np.array(self.merge([letters], add_special_tokens=False)[0].ids, np.int64)
+        ends = np.append(0, np.flatnonzero(self.last[ids]) + 1)
+        self._keep(words, ids, ends[np.concatenate([[0], before, [len(parts) - len(line_ends)]])])
+
+    def _learn(self, words: list[bytes], texts: list[str]) -> None:
+        """Each id belongs to the word that its offset lies in."""
         encoding = self.encode(" ".join(texts), add_special_tokens=False)
         ends = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)) + 1)
         owner = np.searchsorted(ends, np.fromiter((a for a, _ in encoding.offsets), np.int64, len(encoding.ids)), "right")
-        at = (np.searchsorted(owner, np.arange(len(new) + 1)) * self.width).tolist()
-        data = np.array(encoding.ids, f"<u{self.width}").tobytes()
-        self.now.update(zip(new, (data[a:b] for a, b in zip(at[:-1], at[1:], strict=True)), strict=True))
+        self._keep(words, np.array(encoding.ids, np.int64), np.searchsorted(owner, np.arange(len(words) + 1)))
 
 
 def word_ids(path: str) -> WordIds:
