@@ -27,7 +27,9 @@ def components(edges: DataFrame) -> DataFrame:
     while True:
         mark = now.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("u", "v") % 1_000_003).alias("s")).first()
         if mark == before:
-            return now.select(F.col("u").alias("vertex"), F.col("v").alias("component"))
+            out = now.select(F.col("u").alias("vertex"), F.col("v").alias("component"))
+            out._written_at = now._written_at
+            return out
         before, last = mark, now
         both = _both(now)
         large = cut(both.join(_minima(both), "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct(), "large-star")

@@ -4,7 +4,7 @@ A document's set holds the distinct k-word shingles of its whole text (A-Z lower
 one). Shingles are hashed to 64 bits once and ranges of hash values are the bins, so that one sort gives all minima; an empty bin
 borrows from the first occupied bin in a fixed random order of its own. Documents with equal sets fall together first; their
 representatives meet in band buckets. Each bucket proposes star edges from a hub, the member that shares most buckets, to the
-others; pairs whose 2048-bit sketches are far apart are left out (a pair at the threshold is with a probability of 3e-7), the rest is confirmed on the full sets. While members of
+others; pairs whose 2048-bit sketches are far apart are left out (a pair at the threshold is with a probability of 3e-7; ``slack=None`` leaves none out), the rest is confirmed on the full sets. While members of
 a bucket still are in different components, other members become its hubs, so that no pair of a bucket goes unlinked for want
 of a shared hub, yet a group of n near copies that one hub links costs about n edges for each band.
 
@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import cut, discard, table, worker_cache
+from .common import cut, discard, table, temporary, worker_cache
 from .components import components
 
 BANDS, ROWS = 30, 5
@@ -32,7 +32,8 @@ BANDS, ROWS = 30, 5
 CACHED = 100_000
 #: A bucket's first rounds have one hub each, from its middle; the next has HUBS, each later one four times as many.
 CENTRAL_ROUNDS, HUBS = 3, 16
-SKETCH_BITS = 2048
+#: Pairs whose sketches differ in more bits than those of a pair at the threshold do, plus so many standard deviations, aren't confirmed; None confirms every candidate.
+SKETCH_BITS, SKETCH_SLACK = 2048, 5.0
 U64 = np.uint64
 
 
@@ -149,10 +150,12 @@ def full_sets(docs: DataFrame, k: int) -> DataFrame:
     return docs.mapInArrow(run, "v long, hashes array<long>, sketch array<long>")
 
 
-def _alike(a: str, b: str, percent: int) -> Column:
-    """Whether two sketches agree in as many bits as those of sets at the threshold do, less five standard deviations."""
+def _alike(a: str, b: str, percent: int, slack: float | None) -> Column:
+    """Whether two sketches agree in as many bits as those of sets at the threshold do, less ``slack`` standard deviations."""
+    if slack is None:
+        return F.lit(True)
     p = (1 + percent / 100) / 2
-    most = math.ceil(SKETCH_BITS * (1 - p) + 5 * math.sqrt(SKETCH_BITS * p * (1 - p)))
+    most = math.ceil(SKETCH_BITS * (1 - p) + slack * math.sqrt(SKETCH_BITS * p * (1 - p)))
     return sum(F.bit_count(F.get(a, F.lit(i)).bitwiseXOR(F.get(b, F.lit(i)))) for i in range(SKETCH_BITS // 64)) <= most
 
 
@@ -171,19 +174,27 @@ def _of_one_document(usable: DataFrame, classes: DataFrame) -> DataFrame:
     return cut(own.where("doc_id <> v").select(F.col("v").alias("a"), F.col("doc_id").alias("b")).distinct(), "one-document")
 
 
-def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
-    """docs: doc_id, text. Returns doc_id, n_shingles, component_id (smallest doc_id reachable), kept; one row per input row."""
+def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, slack: float | None = SKETCH_SLACK) -> DataFrame:
+    """docs: doc_id, text. Returns doc_id, n_shingles, component_id (smallest doc_id reachable), kept; one row per input row, as a written table."""
+    with temporary(docs.sparkSession) as keep:
+        return keep(cut(_near_duplicates(docs, k, percent, slack), "near-duplicates"))
+
+
+def _near_duplicates(docs: DataFrame, k: int, percent: int, slack: float | None) -> DataFrame:
     rows = cut(signatures(docs, k), "signatures")
     usable = rows.where("n > 0 and doc_id is not null")
     classes = cut(usable.groupBy("d1", "d2").agg(F.min("doc_id").alias("v"), F.first("n").alias("n"), F.first("bands").alias("bands")), "classes")
     members = classes.select(F.explode("bands").alias("key"), "v", "n")
     shared = cut(members.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1"), "buckets")
     members = cut(members.join(shared, "key"), "bucket-members")
+    discard(shared)
     named = members.groupBy("v").agg(F.sum("size").alias("weight"))  # what shares many buckets is near the middle of its group
-    texts = docs.select(F.col("doc_id").cast("long").alias("v"), "text").join(named.select("v"), "v", "left_semi")
+    texts = docs.select(F.col("doc_id").cast("long").alias("v"), "text").join(named.select("v").hint("merge"), "v", "left_semi")
     sets = cut(full_sets(texts, k), "sets")
-    members = cut(members.drop("size").join(named, "v"), "members")
-    near = F.expr(f"100 * least(n, hub_n) >= {percent} * greatest(n, hub_n)") & _alike("sketch", "hub_sketch", percent)
+    weighed = cut(members.drop("size").join(named, "v"), "members")
+    discard(members)
+    members = weighed
+    near = F.expr(f"100 * least(n, hub_n) >= {percent} * greatest(n, hub_n)") & _alike("sketch", "hub_sketch", percent, slack)
     tested, hubs_each, turn = None, 1, 0
     links = _of_one_document(usable, classes)
     labels = None if links.isEmpty() else components(links)
@@ -212,12 +223,15 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
         tested = pairs if tested is None else tested.unionByName(pairs)
         found = _confirmed(pairs, sets, percent)
         if labels is None or not found.isEmpty():
-            links = cut(links.unionByName(found), "all-links")
-            labels = components(links)
+            more = cut(links.unionByName(found), "all-links")
+            discard(links, labels)
+            links, labels = more, components(more)
+        discard(found)
         members = cut(known.join(hubs.select("key", F.col("hub").alias("v")), ["key", "v"], "left_anti").drop("c"), "members")
         discard(known, hubs)
         turn += 1
     labels = labels if labels is not None else components(rows.select(F.col("doc_id").alias("a"), F.col("doc_id").alias("b")).where(F.lit(False)))
+    discard(members, sets, links)
     own = classes.select("d1", "d2", "v").join(labels, F.col("v") == F.col("vertex"), "left").select("d1", "d2", F.coalesce("component", "v").alias("c"))
     out = rows.drop("bands").join(cut(own, "class-components"), ["d1", "d2"], "left")
     shared = out.withColumn("component_id", F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "doc_id")))
