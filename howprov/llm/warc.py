@@ -3,7 +3,8 @@
 Each task of the writer makes one archive of gzip members, a record each, in the shared folder; names carry the task attempt, and the
 returned manifest lists what successful attempts wrote, so a lost or doubled attempt leaves no doubled records. The reader deals out byte
 ranges: a task looks for the gzip magic from its range's start on, accepts a candidate whose decoded beginning is a WARC header, and
-reads on member by member; a record belongs to the range that its first byte lies in, however far it runs past the end.
+reads on member by member; a record belongs to the range that its first byte lies in, however far it runs past the end. Members that are damaged or that
+the file's end cuts off give a row that names the problem, and reading goes on with the next member that is whole.
 
 Null html is an empty payload. Of records with equal payloads of at least ``min_bytes`` the one with the largest page_id is the
 response, the others revisit it; rows that share that page_id and payload are all responses, rows without page_id are responses. Smaller payloads are all responses. Empty tables make no archive and no rows.
@@ -24,7 +25,8 @@ from pyspark.sql import functions as F
 from .common import bounded, cut, scratch, table
 
 MAGIC = b"\x1f\x8b\x08"
-SPLIT_BYTES = 8 << 20
+#: Bytes of a range, and at most so many tasks that read; beyond, a task reads several ranges.
+SPLIT_BYTES, READ_TASKS = 8 << 20, 100_000
 CHUNK = 1 << 18
 #: A fixed date, so that equal input makes equal archives.
 DATE = "2024-01-01T00:00:00Z"
@@ -94,26 +96,29 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 0) -> DataFra
 
 
 class _Bytes:
-    """A window over a file that is read in chunks."""
+    """What has been read of a file and not yet used; ``base`` is its place in the file."""
 
     def __init__(self, file, at: int):
-        self.file, self.base, self.data = file, at, b""
-        file.seek(at)
+        self.file = file
+        self.seek(at)
+
+    def seek(self, at: int) -> None:
+        self.file.seek(at)
+        self.base, self.data = at, b""
 
     def more(self) -> bool:
         chunk = self.file.read(CHUNK)
-        self.data += chunk
+        self.data = self.data + chunk if self.data else chunk
         return bool(chunk)
 
     def skip(self, n: int) -> None:
         self.data, self.base = self.data[n:], self.base + n
 
 
-def _is_record(window: _Bytes, at: int) -> bool:
-    """Whether a gzip member that decodes to a WARC header starts at data[at]."""
-    unpack = zlib.decompressobj(31)
+def _is_record(window: _Bytes) -> bool:
+    """Whether a gzip member that decodes to a WARC header starts here."""
+    unpack, head, used = zlib.decompressobj(31), b"", 0
     try:
-        head, used = b"", at
         while len(head) < 12:
             if used >= len(window.data) and not window.more():
                 break
@@ -124,44 +129,51 @@ def _is_record(window: _Bytes, at: int) -> bool:
         return False
 
 
-def records_in(file, start: int, end: int) -> Iterator[tuple[int, bytes]]:
-    """(offset, decoded record) of all records whose first byte lies in [start, end)."""
-    window, synced = _Bytes(file, start), False
+def _find_member(window: _Bytes, end: int) -> bool:
+    """Moves on to the next member that begins before ``end``."""
     while window.base < end:
-        if not synced:
-            at = window.data.find(MAGIC)
-            if at < 0:
-                window.skip(max(0, len(window.data) - 2))
-                if not window.more():
-                    return
-                continue
-            window.skip(at)
-            if window.base >= end:
-                return
-            if not _is_record(window, 0):
-                window.skip(1)
-                continue
-            synced = True
-        begin, unpack, parts, used = window.base, zlib.decompressobj(31), [], 0
-        try:
-            while not unpack.eof:
-                if used >= len(window.data) and not window.more():
-                    break
-                parts.append(unpack.decompress(window.data[used:]))
-                used = len(window.data)
-        except zlib.error:
-            synced = False
-            window.skip(1)
+        at = window.data.find(MAGIC)
+        if at < 0:
+            window.skip(max(0, len(window.data) - 2))
+            if not window.more():
+                return False
             continue
-        if not unpack.eof:
-            return  # a member that the file's end cuts off
-        window.skip(used - len(unpack.unused_data))
-        yield begin, b"".join(parts)
-        if len(window.data) < 3:
-            window.more()
-        if not window.data:
-            return
-        synced = window.data.startswith(MAGIC)
+        window.skip(at)
+        if window.base < end and _is_record(window):
+            return True
+        window.skip(1)
+    return False
+
+
+def records_in(file, start: int, end: int) -> Iterator[tuple[int, bytes | None, str | None]]:
+    """(offset, decoded record, problem) of all records whose first byte lies in [start, end); a record with a problem has no bytes.
+
+    A member is unpacked chunk by chunk and used bytes are let go at once, so a record takes time in proportion to its size.
+    """
+    window = _Bytes(file, start)
+    while _find_member(window, end):
+        while window.base < end:
+            begin, unpack, parts, problem = window.base, zlib.decompressobj(31), [], None
+            try:
+                while not unpack.eof:
+                    if not window.data and not window.more():
+                        problem = "cut off"
+                        break
+                    parts.append(unpack.decompress(window.data))
+                    window.skip(len(window.data) - len(unpack.unused_data))
+            except zlib.error:
+                problem = "damaged"
+            if problem:
+                yield begin, None, problem
+                window.seek(begin + 1)
+                break
+            yield begin, b"".join(parts), None
+            while len(window.data) < 3 and window.more():
+                pass
+            if not window.data:
+                return
+            if not window.data.startswith(MAGIC):
+                break
 
 
 def parse_record(data: bytes) -> tuple[dict[str, str], bytes, bytes]:
@@ -175,14 +187,16 @@ def parse_record(data: bytes) -> tuple[dict[str, str], bytes, bytes]:
     return fields, http, payload
 
 
-def read_archives(manifest: DataFrame, split_bytes: int = SPLIT_BYTES, payloads: bool = True) -> DataFrame:
-    """manifest: path, bytes. Returns path, offset, fields (map), payload_bytes, payload_digest and, unless left out, payload; one row per record.
+def read_archives(manifest: DataFrame, split_bytes: int = SPLIT_BYTES, payloads: bool = True, tasks: int = READ_TASKS) -> DataFrame:
+    """manifest: path, bytes. Returns path, offset, problem, fields (map), payload_bytes, payload_digest and, unless left out, payload; one row per record.
+
+    ``problem`` is null for whole records and ``damaged`` or ``cut off`` for others, which have nothing but path and offset. Ranges are dealt out in turn to ``tasks`` tasks at most.
 
     A revisit's size and digest are those of the payload that it stands for, from its headers; a response's are computed.
     """
     ranges = manifest.select("path", F.explode(F.sequence(F.lit(0).cast("long"), F.greatest(F.col("bytes") - 1, F.lit(0)), F.lit(split_bytes).cast("long"))).alias("start"))
     n = ranges.count()
-    ranges = ranges.repartition(max(1, n))
+    ranges = ranges.repartition(max(1, min(n, tasks)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -191,14 +205,17 @@ def read_archives(manifest: DataFrame, split_bytes: int = SPLIT_BYTES, payloads:
                 rows: list[tuple] = []
                 held = 0
                 with where.open_input_file(name) as file:
-                    for offset, data in records_in(file, start, start + split_bytes):
+                    for offset, data, problem in records_in(file, start, start + split_bytes):
+                        if problem:
+                            rows.append((path, offset, problem, None, None, None, None))
+                            continue
                         fields, http, payload = parse_record(data)
                         if fields.get("warc-type") == "revisit":
                             lengths = [x.split(b":")[1] for x in http.split(b"\r\n") if x.lower().startswith(b"content-length:")]
                             size, digest = int(lengths[0]) if lengths else None, fields.get("warc-payload-digest", "").removeprefix("sha1:")
                         else:
                             size, digest = len(payload), digest_of(payload)
-                        rows.append((path, offset, list(fields.items()), size, digest, payload if payloads else None))
+                        rows.append((path, offset, None, list(fields.items()), size, digest, payload if payloads else None))
                         held += len(payload) if payloads else 200
                         if held > 4 << 20:
                             yield _batch(rows)
@@ -206,17 +223,17 @@ def read_archives(manifest: DataFrame, split_bytes: int = SPLIT_BYTES, payloads:
                 if rows:
                     yield _batch(rows)
 
-    schema = "path string, offset long, fields map<string,string>, payload_bytes long, payload_digest string, payload binary"
+    schema = "path string, offset long, problem string, fields map<string,string>, payload_bytes long, payload_digest string, payload binary"
     out = ranges.mapInArrow(run, schema)
     return out if payloads else out.drop("payload")
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:
-    kinds = [pa.string(), pa.int64(), pa.map_(pa.string(), pa.string()), pa.int64(), pa.string(), pa.binary()]
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["path", "offset", "fields", "payload_bytes", "payload_digest", "payload"])
+    kinds = [pa.string(), pa.int64(), pa.string(), pa.map_(pa.string(), pa.string()), pa.int64(), pa.string(), pa.binary()]
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["path", "offset", "problem", "fields", "payload_bytes", "payload_digest", "payload"])
 
 
 def op7_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     manifest = write_archives(table(spark, sf_dir, "pages"), scratch(spark, "warc"))
-    read = read_archives(manifest, payloads=False)
+    read = read_archives(manifest, payloads=False).where("problem is null")
     return read.select(F.col("fields")["x-page-id"].cast("long").alias("page_id"), "payload_bytes", "payload_digest", F.col("fields")["warc-type"].alias("record_type"), F.col("fields")["x-refers-to-page"].cast("long").alias("refers_to"))
