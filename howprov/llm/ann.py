@@ -95,7 +95,7 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 10, projections: int
         index = SortedProjections(base["vec_id"].to_numpy(), points, directions)
         some = points[:: max(1, len(points) // 64)]
         spread = np.sqrt(((some[:, None] - some[None]) ** 2).sum(axis=2))
-        start = max(float(np.median(spread)) * 0.25, 1e-9)
+        start = max(float(np.quantile(spread[~np.eye(len(some), dtype=bool)], 0.05)) * 0.7 if len(some) > 1 else 0.0, 1e-9)
         out: list[tuple] = []
         for query_id, v in zip(ask["vec_id"], ask["v"], strict=True):
             q = np.asarray(v, np.float64)
