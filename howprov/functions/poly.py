@@ -11,6 +11,7 @@ import random
 import re
 from collections import Counter
 from collections.abc import Callable, Iterator
+from urllib.parse import quote, unquote
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -24,8 +25,31 @@ def _make(kind: Column | str, parts: Column) -> Column:
     return F.struct((F.lit(kind) if isinstance(kind, str) else kind).alias("kind"), parts.alias("parts"))
 
 
+#: What a source's name must not have as it stands: it would read as an operator, or as 0 or 1.
+_ODD = r"[%()*\s]|^[01]$|^$"
+
+
+def name(source: Column) -> Column:
+    """A source as polynomials spell it: names with odd signs are percent-encoded, all others stay."""
+    s = source.cast("string")
+    coded = F.regexp_replace(F.regexp_replace(F.url_encode(s), r"\+", "%20"), r"\*", "%2A")
+    return F.when(s.rlike(_ODD), F.when(s.isin("0", "1"), F.concat(F.lit("%3"), s)).when(s == "", F.lit("%")).otherwise(coded)).otherwise(s)
+
+
+def escaped(source: str) -> str:
+    """The same for a Python text."""
+    if not re.search(_ODD, source):
+        return source
+    return f"%3{source}" if source in ("0", "1") else quote(source, safe="").replace("~", "%7E") if source else "%"
+
+
+def unescaped(name: str) -> str:
+    """The source behind a name in a polynomial."""
+    return "" if name == "%" else unquote(name) if "%" in name else name
+
+
 def atom(source: Column) -> Column:
-    return _make("a", F.array(source.cast("string")))
+    return _make("a", F.array(name(source)))
 
 
 def constant(value: str) -> Column:
@@ -158,7 +182,7 @@ def evaluate(t: Tree, value: Callable[[str], object], k) -> object:
     """The tree in a semiring given as Python functions (zero, one, plus, times, minus)."""
     kind = t[0]
     if kind == "a":
-        return k.zero if t[1] == ZERO else k.one if t[1] == ONE else value(t[1])
+        return k.zero if t[1] == ZERO else k.one if t[1] == ONE else value(unescaped(t[1]))
     if kind == "d":
         return k.delta(evaluate(t[1], value, k))
     if kind == "-":
@@ -259,7 +283,7 @@ def factor(t: Tree) -> str:
 
 def sources(t: Tree) -> list[str]:
     if t[0] == "a":
-        return [] if t[1] in (ZERO, ONE) else [t[1]]
+        return [] if t[1] in (ZERO, ONE) else [unescaped(t[1])]
     return sorted({s for x in (t[1] if t[0] in "+*" else t[1:]) for s in sources(x)})
 
 
@@ -267,14 +291,14 @@ def leaves(t: Tree) -> Iterator[str]:
     """Sources as often as they are named."""
     if t[0] == "a":
         if t[1] not in (ZERO, ONE):
-            yield t[1]
+            yield unescaped(t[1])
     else:
         for x in t[1] if t[0] in "+*" else t[1:]:
             yield from leaves(x)
 
 
 def positive_monomials(t: Tree) -> list[list[str]]:
-    return [list(x) for x in sorted({tuple(sorted(set(p))) for p, _ in negation_normal(t)})]
+    return [list(x) for x in sorted({tuple(sorted({unescaped(s) for s in p})) for p, _ in negation_normal(t)})]
 
 
 def probability(t: Tree, chance: Callable[[str], float], draws: int = 20_000, seed: int = 11) -> float:
@@ -286,11 +310,14 @@ def probability(t: Tree, chance: Callable[[str], float], draws: int = 20_000, se
     from .semiring import PYTHON
 
     names, named = sources(t), list(leaves(t))
+    if len(named) > len(names):  # sources that all terms share may be taken out
+        other = parse(factor(t))
+        t, named = (other, list(leaves(other))) if len(list(leaves(other))) == len(names) else (t, named)
     if len(named) == len(names):
 
         def independent(x: Tree) -> float:
             if x[0] == "a":
-                return 0.0 if x[1] == ZERO else 1.0 if x[1] == ONE else chance(x[1])
+                return 0.0 if x[1] == ZERO else 1.0 if x[1] == ONE else chance(unescaped(x[1]))
             if x[0] == "d":
                 return independent(x[1])
             if x[0] == "-":
@@ -357,7 +384,8 @@ def factored(c: Column) -> Column:
 
 def lineage(c: Column) -> Column:
     """The sources of a text, sorted; native."""
-    return F.array_sort(F.array_distinct(F.filter(F.regexp_extract_all(F.regexp_replace(c, r"delta\(", "("), F.lit(r"([^()*\s]+)"), 1), lambda x: ~x.isin(ZERO, ONE, "+", "-"))))
+    names = F.filter(F.regexp_extract_all(F.regexp_replace(c, r"delta\(", "("), F.lit(r"([^()*\s]+)"), 1), lambda x: ~x.isin(ZERO, ONE, "+", "-"))
+    return F.array_sort(F.array_distinct(F.transform(names, lambda x: F.when(x == "%", F.lit("")).when(F.contains(x, F.lit("%")), F.url_decode(x)).otherwise(x))))
 
 
 def why(c: Column) -> Column:
@@ -369,18 +397,28 @@ def size_of(c: Column) -> Column:
     return F.size(F.filter(F.regexp_extract_all(F.regexp_replace(c, r"delta\(", "("), F.lit(r"([^()*\s]+)"), 1), lambda x: ~x.isin(ZERO, ONE, "+", "-"))).cast("long")
 
 
+def entries(t: Tree) -> Iterator[dict]:
+    """Rows of a polynomial's normal form, see ``long_form``."""
+    for i, ((held, gone), c) in enumerate(sorted(negation_normal(t).items())):
+        row = {"monomial": i, "coefficient": c, "source": None, "exponent": 1, "excluded": False, "term": None, "nested": None}
+        for s, e in sorted(Counter(held).items()):
+            yield row | ({"nested": s} if s.startswith("delta(") else {"source": unescaped(s)}) | {"exponent": e}
+        if not held:  # the constant 1
+            yield row | {"source": ONE, "exponent": 0}
+        for k, part in enumerate(gone):
+            x = parse(part)
+            factors = x[1] if x[0] == "*" else [x]
+            if all(f[0] == "a" for f in factors):
+                for s, e in sorted(Counter(f[1] for f in factors).items()):
+                    yield row | {"source": unescaped(s), "exponent": e, "excluded": True, "term": k}
+            else:
+                yield row | {"excluded": True, "term": k, "nested": part}
+
+
 def long_form(df: DataFrame, column: str, keys: list[str]) -> DataFrame:
-    """keys, monomial (number in the text's normal form), source, exponent, excluded (boolean): the stored form at scale."""
-    kind = T.ArrayType(T.StructType.fromDDL("monomial int, source string, exponent int, excluded boolean"))
-
-    def rows(t: Tree) -> list[dict]:
-        out = []
-        for i, ((p, n), c) in enumerate(sorted(negation_normal(t).items())):
-            for s, e in sorted(Counter(p).items()):
-                out.append({"monomial": i, "source": s, "exponent": e, "excluded": False})
-            out += [{"monomial": i, "source": s, "exponent": 1, "excluded": True} for s in n]
-            if c > 1:
-                out.append({"monomial": i, "source": str(c), "exponent": 1, "excluded": False})
-        return out
+    """keys, monomial (number in the text's normal form), coefficient, source, exponent, excluded (boolean), term, nested: the stored form at scale.
 
-    return df.select(*keys, F.explode(kernel(rows, kind)(F.col(column))).alias("m")).select(*keys, "m.*")
+    ``term`` numbers the products that a monomial excludes; ``nested`` is the text of a part that isn't a product of sources, which then has no source.
+    """
+    kind = T.ArrayType(T.StructType.fromDDL("monomial int, coefficient int, source string, exponent int, excluded boolean, term int, nested string"))
+    return df.select(*keys, F.explode(kernel(lambda t: list(entries(t)), kind)(F.col(column))).alias("m")).select(*keys, "m.*")

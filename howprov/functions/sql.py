@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from collections import Counter
-
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -12,18 +10,15 @@ from pyspark.sql.functions import udtf
 from . import poly
 
 
-@udtf(returnType="term int, source string, exponent int, excluded boolean")
+@udtf(returnType="term int, source string, exponent int, excluded boolean, coefficient int, nested string")
 class PolyTerms:
-    """Rows of a polynomial's normal form: term number, source, exponent, and whether the source is excluded."""
+    """Rows of a polynomial's normal form: term number, source, exponent, whether it is excluded, the term's coefficient, and parts that aren't sources."""
 
     def eval(self, text: str):
         if text is None:
             return
-        for i, ((held, gone), _) in enumerate(sorted(poly.negation_normal(poly.parse(text)).items())):
-            for source, n in sorted(Counter(held).items()):
-                yield i, source, n, False
-            for source in gone:
-                yield i, source, 1, True
+        for r in poly.entries(poly.parse(text)):
+            yield r["monomial"], r["source"], r["exponent"], r["excluded"], r["coefficient"], r["nested"]
 
 
 def _series(f, kind: str):
@@ -55,10 +50,10 @@ def register(spark: SparkSession) -> None:
 
 def provenance_of(text: str, graph, scheme: str = "quads") -> DataFrame:
     """Answers and polynomials of a query in text syntax; aggregates come with the marked sum of their group."""
-    from howprov.operators.aggregate import split
+    from howprov.operators.aggregate import how_agg
     from howprov.operators.decode import how
     from howprov.plans import algebra as A
     from howprov.plans.parser import parse
 
     q = parse(text)
-    return split(q, graph) if isinstance(q, A.Group) else how(q, graph, scheme)
+    return how_agg(q, graph, scheme) if isinstance(q, A.Group) else how(q, graph, scheme)

@@ -13,8 +13,11 @@ from pyspark.sql import functions as F
 from howprov.functions import poly
 from howprov.functions.semiring import how
 from howprov.plans import algebra as A
+from howprov.plans.rewrite import Rewritten, rewrite_flat, rewrite_tree
 
 from .annotated import annotate
+from .baselines import reified_query
+from .decode import decode_flat, decode_tree, provenance_table
 from .evaluate import Graph, base_graph, evaluate
 
 
@@ -34,6 +37,21 @@ def split(q: A.Group, graph: Graph) -> DataFrame:
     return out.withColumn("poly", F.coalesce("poly", F.lit("delta(0)")))
 
 
+def rewrite_agg(q: A.Group, scheme: str = "quads") -> tuple[A.Query, Rewritten]:
+    """The aggregate over reified patterns, where a triple counts once however many sources it has, and the rewriting of the query without its aggregates."""
+    plain = A.Select(q.names, q.of)
+    return reified_query(q, scheme, distinct=True), rewrite_flat(plain, scheme) if A.is_monotone(plain) else rewrite_tree(plain, scheme)
+
+
+def how_agg(q: A.Group, graph: Graph, scheme: str = "quads") -> DataFrame:
+    """Group variables, aggregates and ``poly`` by rewriting, on any scheme: the aggregate's result meets the decoded provenance of its groups, unbound group variables only unbound ones."""
+    values, r = rewrite_agg(q, scheme)
+    sources = decode_flat(evaluate(r.query, graph), r.solution, r.flat) if r.flat else decode_tree(provenance_table(r, graph))
+    sources = sources.where("poly <> ''").select(*q.names, F.concat(F.lit("delta("), F.col("poly"), F.lit(")")).alias("poly"))
+    out = and_eq(evaluate(values, graph), sources, list(q.names), "left")
+    return out.withColumn("poly", F.coalesce("poly", F.lit("delta(0)")))
+
+
 def has_multi_source(q: A.Query, graph: Graph) -> bool:
     """Whether a triple pattern of q meets a triple with more than one source."""
     if graph.quads is None:
@@ -60,6 +78,6 @@ def annotate_agg(q: A.Group, graph: Graph) -> DataFrame:
     return evaluate(counted, graph)
 
 
-def lineage_rollup(df: DataFrame, keys: list[str], source: Column) -> DataFrame:
-    """keys (null where rolled up), level and the sorted sources of every grouping set of a rollup; a coarser set is the union of finer ones."""
-    return df.rollup(*keys).agg(F.grouping_id().cast("long").alias("level"), F.array_sort(F.collect_set(source)).alias("sources"))
+def lineage_rollup(df: DataFrame, keys: list[str], source: Column, cube: bool = False) -> DataFrame:
+    """keys (null where rolled up), level and the sorted sources of every grouping set of a rollup or cube; a coarser set is the union of finer ones."""
+    return (df.cube(*keys) if cube else df.rollup(*keys)).agg(F.grouping_id().cast("long").alias("level"), F.array_sort(F.collect_set(source)).alias("sources"))

@@ -11,11 +11,11 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from howprov.functions.formula import compile_expr
+from howprov.functions.formula import Expr, compile_expr
 from howprov.functions.semiring import Semiring
 from howprov.plans import algebra as A
 
-from .evaluate import Graph, aggregate_columns, columns, compatible_join, condition, null_safe, scan, simple_keys
+from .evaluate import Graph, aggregate_columns, columns, compatible_join, condition, equalities, null_safe, scan, simple_keys
 
 #: The value of a source: a function of its column, or a table (src, k).
 Valuation = Callable[[Column], Column] | DataFrame | None
@@ -45,12 +45,16 @@ def k_empty(graph: Graph, K: Semiring) -> DataFrame:
     return graph.spark.range(1).select(K.one.alias("k"))
 
 
-def k_join(q: A.And, left: DataFrame, right: DataFrame, K: Semiring) -> DataFrame:
+def k_join(q: A.And, left: DataFrame, right: DataFrame, K: Semiring, cond: Expr | None = None) -> DataFrame:
+    """Compatible pairs with the product of their values; ``cond`` must hold of the joined mapping."""
     r = right.withColumnRenamed("k", "_k")
     shared = sorted(set(left.columns) & set(r.columns) - {"k"})
     sl, sr = A.strongly_bound(q.left), A.strongly_bound(q.right)
     simple = bool(shared) and set(shared) <= sl & sr
-    pairs = left.join(r, shared) if simple else compatible_join(left, r, shared, sl, sr)
+    own = set(shared) | {"k", "_k"}
+    equal, rest = ([], cond) if simple else equalities(cond, set(left.columns) - own, set(r.columns) - own)
+    pairs = left.join(r, shared) if simple else compatible_join(left, r, shared, sl, sr, equal=equal)
+    pairs = pairs.where(condition(rest, pairs.drop("k", "_k"))) if rest is not None else pairs
     out = pairs.withColumn("k", K.times(F.col("k"), F.col("_k"))).drop("_k")
     return out if simple else k_sum(out, [c for c in out.columns if c != "k"], K)
 
@@ -68,8 +72,9 @@ def _against(q: A.Diff | A.Optional, left: DataFrame, right: DataFrame, K: Semir
         return left.join(met, keys, "left").withColumn("_met", F.lit(True))
     shared = sorted(A.in_scope(q.left) & A.in_scope(q.right))
     tagged = left.drop("k").select(*keep, *[F.col(c).alias(f"_l_{c}") for c in keep])
-    pairs = compatible_join(tagged, right, shared, A.strongly_bound(q.left), A.strongly_bound(q.right), need_overlap=bool(getattr(q, "overlap", False)))
-    pairs = pairs.where(condition(q.cond, pairs)) if q.cond else pairs
+    equal, rest = equalities(q.cond, set(keep) - set(shared), set(right.columns) - set(shared) - {"k"})
+    pairs = compatible_join(tagged, right, shared, A.strongly_bound(q.left), A.strongly_bound(q.right), need_overlap=bool(getattr(q, "overlap", False)), equal=equal)
+    pairs = pairs.where(condition(rest, pairs)) if rest is not None else pairs
     met = pairs.groupBy(*[f"_l_{c}" for c in keep]).agg(K.total(F.col("k")).alias("_sum")) if keep else pairs.agg(K.total(F.col("k")).alias("_sum"))
     on = null_safe(keep, "_l_")
     return (left.join(met, on, "left") if keep else left.crossJoin(met)).drop(*[f"_l_{c}" for c in keep])
@@ -84,8 +89,7 @@ def k_diff(q: A.Diff | A.Optional, left: DataFrame, right: DataFrame, K: Semirin
 
 def k_optional(q: A.Optional, left: DataFrame, right: DataFrame, K: Semiring) -> DataFrame:
     """Joined mappings, and left ones less what they meet: both branches read the same two inputs."""
-    joined = k_join(A.And(q.left, q.right), left, right, K)
-    joined = joined.where(condition(q.cond, joined)) if q.cond else joined
+    joined = k_join(A.And(q.left, q.right), left, right, K, q.cond)
     return k_union(joined, k_diff(q, left, right, K), K)
 
 

@@ -18,13 +18,14 @@ def original(q: A.Query, graph: Graph) -> DataFrame:
     return evaluate(q, graph)
 
 
-def reified_query(q: A.Query, scheme: str) -> A.Query:
-    """q over reified patterns, with its own variables only."""
+def reified_query(q: A.Query, scheme: str, distinct: bool = False) -> A.Query:
+    """q over reified patterns, with its own variables only; ``distinct`` counts a triple with several sources once."""
     n = iter(range(1, 10_000))
 
     def go(x: A.Query) -> A.Query:
         if isinstance(x, A.Triple | A.Rel):
-            return A.Select(tuple(sorted(A.in_scope(x))), reify(x, f"_u{next(n)}", scheme))
+            out = A.Select(tuple(sorted(A.in_scope(x))), reify(x, f"_u{next(n)}", scheme))
+            return A.Modified(out, distinct=True) if distinct and isinstance(x, A.Triple) else out
         return A.rebuilt(x, tuple(go(c) for c in x.children()))
 
     return go(q)

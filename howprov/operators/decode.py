@@ -47,7 +47,7 @@ def subtable(pt: PTable, path: str) -> PTable:
     node = next(n for n in pt.tree.walk() if n.path == path)
 
     def moved(n: Node) -> Node:
-        return Node(n.path[len(path) - 1 :] if n.path != path else n.op, n.op, [moved(c) for c in n.children])
+        return Node(n.path[len(path) - 1 :] if n.path != path else n.op, n.op, [moved(c) for c in n.children], n.constant)
 
     cols = [F.col(c).alias(f"pv_{m}") for c, m in zip(node.columns(), [x.path for x in moved(node).walk()], strict=True)]
     return PTable(pt.df.where(F.col(node.column).isNotNull()).select(*pt.solution, *cols).distinct(), pt.solution, moved(node))
@@ -70,7 +70,7 @@ def validate(pt: PTable) -> DataFrame:
 
 def decode_flat(df: DataFrame, solution: list[str], provenance: list[str]) -> DataFrame:
     """solution and ``poly``: columns that a row doesn't fill are left out of its product."""
-    factors = F.array_sort(F.filter(F.array_compact(F.array(*[F.col(c) for c in provenance])), lambda x: x != poly.ONE))
+    factors = F.array_sort(F.array_compact(F.array(*[poly.name(F.col(c)) for c in provenance])))
     row = df.select(*solution, F.when(F.size(factors) == 0, F.lit(poly.ONE)).otherwise(F.array_join(factors, "*")).alias("_t"))
     gathered = row.groupBy(*solution) if solution else row
     return gathered.agg(F.array_join(F.array_sort(F.collect_list("_t")), " + ").alias("poly"))
@@ -80,16 +80,20 @@ def _children(pt: PTable, node: Node, child: Node) -> DataFrame:
     return pt.df.select(F.col(node.column).alias("key"), F.col(child.column).alias("child")).where(F.col("key").isNotNull() & F.col("child").isNotNull()).distinct()
 
 
+def _leaf(node: Node, c: Column) -> Column:
+    return poly.constant(poly.ONE) if node.constant else poly.atom(c)
+
+
 def _decoded(pt: PTable, node: Node, product: str) -> DataFrame:
     """key, x: the polynomial of each of the node's keys."""
     if node.op == LEAF:
         c = F.col(node.column)
-        return pt.df.select(c.alias("key")).where(c.isNotNull()).distinct().select("key", poly.atom(F.col("key")).alias("x"))
+        return pt.df.select(c.alias("key")).where(c.isNotNull()).distinct().select("key", _leaf(node, F.col("key")).alias("x"))
     if node.op == SUM:
         (child,) = node.children
         edges = _children(pt, node, child)
         if child.op == LEAF:
-            return edges.groupBy("key").agg(poly.plus_agg(poly.atom(F.col("child"))).alias("x"))
+            return edges.groupBy("key").agg(poly.plus_agg(_leaf(child, F.col("child"))).alias("x"))
         below = _decoded(pt, child, product).withColumnRenamed("key", "child")
         return edges.join(below, "child").groupBy("key").agg(poly.plus_agg(F.col("x")).alias("x"))
     left, right = node.children
@@ -110,9 +114,12 @@ def _decoded(pt: PTable, node: Node, product: str) -> DataFrame:
 
 
 def decode_tree(pt: PTable, strategy: str = "levels", product: str = "observed", as_text: bool = True) -> DataFrame:
-    """solution and ``poly``. ``product='cross'`` multiplies all keys of a node's sides, which is wrong where sides are partly bound."""
+    """solution and ``poly``. ``product='cross'`` multiplies all keys of a node's sides, which is wrong where sides are partly bound.
+
+    Every node reads the table, so it is kept once it has been computed (lost parts are computed anew) and the query runs once."""
     if strategy == "group":
         return _decode_groups(pt)
+    pt = PTable(pt.df.persist(), pt.solution, pt.tree)
     roots = pt.df.select(*pt.solution, F.col(pt.tree.column).alias("_key")).where(F.col("_key").isNotNull()).distinct()
     out = roots.join(_decoded(pt, pt.tree, product).select(F.col("key").alias("_key"), F.col("x").alias("_x")), "_key")
     return out.select(*pt.solution, (poly.text(F.col("_x")) if as_text else F.col("_x")).alias("poly"))
@@ -124,7 +131,7 @@ def _decode_groups(pt: PTable) -> DataFrame:
 
     def of(node: Node, rows: list[dict]) -> poly.Tree:
         if node.op == LEAF:
-            return ("a", rows[0][node.column])
+            return ("a", poly.ONE if node.constant else poly.escaped(rows[0][node.column]))
         zero = ("a", poly.ZERO)
 
         def below(child: Node, some: list[dict]) -> Iterator[poly.Tree]:
@@ -171,7 +178,12 @@ def decode_naive(pt: PTable) -> DataFrame:
 
 def guarded(decoded: DataFrame, max_terms: int) -> DataFrame:
     """``poly`` cut to its first ``max_terms`` terms, with n_terms and truncated. A view for people; nothing is computed from it."""
-    parts = F.split(F.regexp_replace("poly", r" \+ (?![^()]*\))", "\x1f"), "\x1f")
+    parts = poly.kernel(lambda t: [poly.show(x) for x in t[1]] if t[0] == "+" else [poly.show(t)], "array<string>")(F.col("poly"))
+    decoded, parts = decoded.withColumn("_parts", parts), F.col("_parts")
+    return _truncated(decoded, parts, max_terms).drop("_parts")
+
+
+def _truncated(decoded: DataFrame, parts: Column, max_terms: int) -> DataFrame:
     return decoded.withColumn("n_terms", F.size(parts).cast("long")).withColumn("truncated", F.size(parts) > max_terms).withColumn("poly", F.when(F.size(parts) > max_terms, F.array_join(F.slice(parts, 1, max_terms), " + ")).otherwise(F.col("poly")))
 
 
@@ -194,6 +206,40 @@ def specialise(decoded: DataFrame, k, kind: str, valuation: dict[str, object] |
     return decoded.withColumn("k", poly.kernel(lambda t: poly.evaluate(t, lambda s: given.get(s, k.one if default is None else default), k), kind)(F.col("poly")))
 
 
+#: How values of one product are multiplied over rows, by semiring, and what an exponent or a coefficient does to a value.
+PRODUCTS = {"bag": lambda c: F.round(F.product(c)).cast("long"), "boolean": F.bool_and, "cost": F.sum, "trust": F.product, "confidence": F.min}
+
+
+def specialise_long(long: DataFrame, keys: list[str], K, valuation: DataFrame) -> DataFrame:
+    """keys and ``k`` from polynomials in long form and a valuation table (src, k): joins and groupings only, nothing of either reaches the driver.
+
+    A monomial is its sources' product, times one minus each of the products that it excludes. Excluded parts that aren't products of sources (``nested``) can't be told so and give null.
+    """
+    power = {"bag": lambda k: F.pow(k, F.col("exponent")), "trust": lambda k: F.pow(k, F.col("exponent")), "cost": lambda k: k * F.col("exponent")}.get(K.name, lambda k: k)
+    valued = long.join(valuation.select(F.col("src").alias("source"), F.col("k")), "source", "left")
+    valued = valued.withColumn("k", F.when(F.col("nested").isNotNull(), F.lit(None)).otherwise(power(F.coalesce("k", K.one))))
+    whole = lambda c: F.when(F.count(F.when(F.col("nested").isNotNull(), 1)) == 0, PRODUCTS[K.name](c))
+    parts = valued.groupBy(*keys, "monomial", "coefficient", "excluded", "term").agg(whole(F.col("k")).alias("k"))
+    parts = parts.withColumn("k", F.when(~F.col("excluded"), F.col("k")).otherwise(F.when(F.col("k").isNotNull(), K.minus(K.one, F.col("k")))))
+    mono = parts.groupBy(*keys, "monomial", "coefficient").agg(F.when(F.count("k") == F.count(F.lit(1)), PRODUCTS[K.name](F.col("k"))).alias("k"))
+    mono = mono.withColumn("k", F.col("k") * F.col("coefficient")) if K.name == "bag" else mono
+    return mono.groupBy(*keys).agg(F.when(F.count("k") == F.count(F.lit(1)), K.total(F.col("k"))).alias("k"))
+
+
+def probabilities(decoded: DataFrame, keys: list[str], valuation: DataFrame, default: float = 1.0) -> DataFrame:
+    """decoded with ``probability``: chances of an answer's own sources (src, k) are joined to it; sources without one have ``default``."""
+    pairs = decoded.select(*keys, F.explode(poly.lineage(F.col("poly"))).alias("src")).join(valuation, "src")
+    held = pairs.groupBy(*keys).agg(F.map_from_entries(F.collect_list(F.struct("src", F.col("k").cast("double")))).alias("_chances"))
+    r = held.select(*[F.col(n).alias(f"_p_{n}") for n in keys], "_chances")
+    met = decoded.join(r, [F.col(n).eqNullSafe(F.col(f"_p_{n}")) for n in keys], "left")
+
+    @F.pandas_udf("double")
+    def run(text: pd.Series, chances: pd.Series) -> pd.Series:
+        return pd.Series([poly.probability(poly.parse(t), lambda s, given=dict(c or {}): given.get(s, default)) for t, c in zip(text, chances, strict=True)], dtype="float64")
+
+    return met.withColumn("probability", run("poly", F.coalesce("_chances", F.create_map().cast("map<string,double>")))).drop("_chances", *[f"_p_{n}" for n in keys])
+
+
 def sources_removed(decoded: DataFrame, gone: Column | list[str]) -> DataFrame:
     """Answers that still hold once sources are deleted: polynomials in the Booleans with those sources false."""
     from howprov.functions.semiring import PYTHON

@@ -72,8 +72,26 @@ def _having(df: DataFrame, names: Iterable[str], bound: tuple[str, ...], strong:
     return df
 
 
-def compatible_join(left: DataFrame, right: DataFrame, shared: list[str], strong_left: frozenset[str], strong_right: frozenset[str], need_overlap: bool = False) -> DataFrame:
-    """All compatible pairs: left's columns with shared ones filled from either side, then right's own. A cross join is made only where no shared variable is bound on both sides."""
+def equalities(cond: Expr | None, left: set[str], right: set[str]) -> tuple[list[tuple[str, str]], Expr | None]:
+    """The conjuncts of cond that compare a variable of left with one of right, as join keys, and what remains of it. An unbound variable fails either way."""
+    if cond is None:
+        return [], None
+    if cond.op == "and":
+        (a, x), (b, y) = (equalities(c, left, right) for c in cond.args)
+        return a + b, x & y if x is not None and y is not None else y if x is None else x
+    if cond.op == "=" and all(isinstance(a, Expr) and a.op == "var" for a in cond.args):
+        a, b = (x.args[0] for x in cond.args)
+        if a in left and b in right:
+            return [(a, b)], None
+        if b in left and a in right:
+            return [(b, a)], None
+    return [], cond
+
+
+def compatible_join(left: DataFrame, right: DataFrame, shared: list[str], strong_left: frozenset[str], strong_right: frozenset[str], need_overlap: bool = False, equal: list[tuple[str, str]] | None = None) -> DataFrame:
+    """All compatible pairs: left's columns with shared ones filled from either side, then right's own. ``equal`` has further join keys.
+    A cross join is made only where no shared variable is bound on both sides and no key is left."""
+    keys = [F.col(a) == F.col(b) for a, b in equal or []]
     own = [c for c in right.columns if c not in shared]
     fresh = {n: f"_r_{n}" for n in shared}
     r = right.select(*[F.col(n).alias(fresh[n]) for n in shared], *own)
@@ -87,7 +105,7 @@ def compatible_join(left: DataFrame, right: DataFrame, shared: list[str], strong
             for n in shared:
                 if n not in strong_right:
                     b = b.where(F.col(fresh[n]).isNotNull() if n in rm else F.col(fresh[n]).isNull())
-            joined = a.join(b, [F.col(n) == F.col(fresh[n]) for n in on]) if on else a.crossJoin(b)
+            joined = a.join(b, [*[F.col(n) == F.col(fresh[n]) for n in on], *keys]) if on or keys else a.crossJoin(b)
             parts.append(joined.select(*[F.coalesce(F.col(c), F.col(fresh[c])).alias(c) if c in shared and c not in strong_left else F.col(c) for c in left.columns], *own))
     if not parts:
         return left.select(*left.columns, *[F.lit(None).cast(dict(right.dtypes)[c]).alias(c) for c in own]).where(F.lit(False))
@@ -107,12 +125,9 @@ def matched_left(left: DataFrame, right: DataFrame, q: A.Diff | A.Optional) -> D
     sl, sr = A.strongly_bound(q.left), A.strongly_bound(q.right)
     tagged = left.select(*left.columns, *[F.col(c).alias(f"_l_{c}") for c in left.columns])
     overlap = bool(getattr(q, "overlap", False))
-    pairs = compatible_join(tagged, right, shared, sl, sr, need_overlap=overlap)
-    return pairs.where(condition(q.cond, pairs)) if q.cond else pairs
-
-
-def _null_column(df: DataFrame, name: str, kind: str) -> Column:
-    return F.lit(None).cast(kind).alias(name)
+    equal, rest = equalities(q.cond, set(left.columns) - set(shared), set(right.columns) - set(shared))
+    pairs = compatible_join(tagged, right, shared, sl, sr, need_overlap=overlap, equal=equal)
+    return pairs.where(condition(rest, pairs)) if rest is not None else pairs
 
 
 def simple_keys(q: A.Diff | A.Optional, left: DataFrame, right: DataFrame) -> list[str] | None:
@@ -185,10 +200,6 @@ def grouped(q: A.Group, df: DataFrame) -> DataFrame:
     return out.where(condition(q.having, out)) if q.having else out
 
 
-def distinct_answers(q: A.Query, graph: Graph) -> DataFrame:
-    return evaluate(q, graph).distinct()
-
-
 def base_graph(graph: Graph) -> Graph:
     """The set of triples without sources: what a query without provenance runs on."""
     quads = graph.quads.select("s", "p", "o").distinct() if graph.quads is not None else None

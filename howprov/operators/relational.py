@@ -8,7 +8,6 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from howprov.functions import poly
 from howprov.functions.semiring import Semiring
 
 from .annotated import k_sum
@@ -102,6 +101,24 @@ def top_terms(long: DataFrame, keys: list[str], n: int, by: Column) -> DataFrame
     return long.join(best.drop("_by"), [*keys, "monomial"])
 
 
+def ranked(df: DataFrame, by: list[str], order: list[Column], buckets: int = 4) -> DataFrame:
+    """Adds row_number, rank, dense_rank and ntile within ``by``; annotations stay with their rows."""
+    w = Window.partitionBy(*by).orderBy(*order)
+    return df.withColumns({"row_number": F.row_number().over(w), "rank": F.rank().over(w), "dense_rank": F.dense_rank().over(w), "ntile": F.ntile(buckets).over(w)})
+
+
+def shifted(df: DataFrame, by: list[str], order: list[str], column: str, K: Semiring) -> DataFrame:
+    """Adds the column's values of the rows before and after; k becomes the product with the previous row's, which the answer now depends on too."""
+    w = Window.partitionBy(*by).orderBy(*order)
+    out = df.withColumns({f"previous_{column}": F.lag(column).over(w), f"next_{column}": F.lead(column).over(w), "_k": F.lag("k").over(w)})
+    return out.withColumn("k", K.times(F.col("k"), F.coalesce(F.col("_k"), K.one))).drop("_k")
+
+
+def sample_terms(long: DataFrame, keys: list[str], per_mille: int, seed: int = 1) -> DataFrame:
+    """A hash sample of whole monomials of the long form; asked for by name, never by size."""
+    return long.where(F.pmod(F.xxhash64(F.lit(seed), *keys, "monomial"), F.lit(1000)) < per_mille)
+
+
 def running_sources(df: DataFrame, by: list[str], order: list[str], source: str, rows: int) -> DataFrame:
     """The lineage of a sliding frame: sources of the row and the ``rows`` before it."""
     w = Window.partitionBy(*by).orderBy(*order).rowsBetween(-rows, 0)
@@ -119,10 +136,3 @@ def salted_sum(df: DataFrame, keys: list[str], K: Semiring, salts: int = 32) ->
     salted = df.withColumn("_salt", F.pmod(F.xxhash64(*(rest or [F.to_json(F.struct("k"))])), F.lit(salts)))
     return salted.groupBy(*keys, "_salt").agg(K.total(F.col("k")).alias("k")).groupBy(*keys).agg(K.total(F.col("k")).alias("k"))
 
-
-def how_sum(source: str) -> Column:
-    return poly.text(poly.plus_agg(poly.atom(F.col(source))))
-
-
-def lineage_union(source: str) -> Column:
-    return F.array_sort(F.collect_set(source))

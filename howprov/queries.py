@@ -9,21 +9,23 @@ from pyspark.sql import functions as F
 
 from .functions import poly
 from .functions import semiring as S
-from .functions.formula import var
+from .functions.formula import call, var
 from .metrics import commutes, scheme_sizes, sizes
 from .operators import relational as R
-from .operators.aggregate import annotate_agg, lineage_rollup, single_pass, split
+from .operators.aggregate import annotate_agg, how_agg, lineage_rollup, single_pass, split
 from .operators.annotated import actual, annotate, support
-from .operators.baselines import molecule_how, molecules, original, relational_how
-from .operators.decode import decode_flat, decode_naive, decode_tree, how, provenance_table, sources_removed, validate
+from .operators.baselines import molecule_how, molecules, on_reified, original, relational_how
+from .operators.decode import decode_flat, decode_naive, decode_tree, guarded, how, probabilities, provenance_table, sources_removed, specialise_long, subtable, validate
 from .operators.evaluate import Graph, base_graph, evaluate
 from .plans import algebra as A
+from .plans.builder import match
 from .plans.optimize import star_collapse
 from .plans.parser import parse
 from .plans.rewrite import rewrite_flat, rewrite_tree
 from .plans.sql import conjunctive, from_tables, how_sql
-from .sources.kg import kg, quads, sourced
+from .sources.kg import kg, quads, sourced, valuation
 from .sources.reify import encode, encode_direct, unreify
+from .streaming import windows
 from .workloads import realkg, tpch
 from .workloads.wbench import MONOTONE, OPTIONAL, predicates_of, wbench
 
@@ -176,7 +178,7 @@ def _costs(spark: SparkSession, d: str) -> DataFrame:
 
 
 def _trusts(spark: SparkSession, d: str) -> DataFrame:
-    return sourced(spark, d, ["lineitem"])["lineitem"].select("src", (1 - F.col("l_discount")).alias("k"))
+    return valuation(spark, d, "trust")
 
 
 def _valued(q: A.Query, K: Callable[[], S.Semiring], valuation: Callable | None = None, finish: Callable | None = None) -> Run:
@@ -196,9 +198,10 @@ add("lineage_l3", _valued(_l3, S.lineage, None, lambda df: df.select("c", F.arra
 add("why_l3", _valued(_l3, S.why, None, lambda df: df.select("c", F.array_join(F.transform("k", lambda x: F.array_join(x, "*")), " ").alias("witnesses"))), f"SELECT c, string_agg(DISTINCT m, ' ' ORDER BY m) AS witnesses FROM (SELECT c, array_to_string(list_sort([eu, gu]), '*') AS m FROM {_joined_l3} j) x GROUP BY c")
 _joined_l5 = f"(SELECT p.o AS p, p.u FROM {rel('basedIn')} b JOIN {rel('nationName')} n ON n.s = b.o AND n.o = 'NATION_12' JOIN {rel('supplies')} p ON p.s = b.s)"
 _line_key = "'l:' || l_orderkey || '-' || l_linenumber || '-' || l_partkey || '-' || l_suppkey || '-' || replace(cast(cast(l_shipdate as date) as string), '-', '')"
-_TRUST = f"SELECT p, round(max(1 - l_discount), 6) AS k FROM {_joined_l5} j JOIN (SELECT DISTINCT {_line_key} AS u, l_discount FROM lineitem) x ON x.u = j.u GROUP BY p"
-add("trust_l5", _valued(_l5, S.trust, _trusts, _round), _TRUST)
-add("confidence_l5", _valued(_l5, S.confidence, _trusts, _round), _TRUST)
+_FACTORS = f"(SELECT p.o AS p, p.u, b.u AS bu FROM {rel('basedIn')} b JOIN {rel('nationName')} n ON n.s = b.o AND n.o = 'NATION_12' JOIN {rel('supplies')} p ON p.s = b.s)"
+_BOTH = f"{_FACTORS} j JOIN (SELECT DISTINCT {_line_key} AS u, 1 - l_discount AS x FROM lineitem) x ON x.u = j.u JOIN (SELECT 's:' || s_suppkey || '#s_nationkey' AS bu, 1.0 / (1 + s_suppkey % 4) AS y FROM supplier) y ON y.bu = j.bu"
+add("trust_l5", _valued(_l5, S.trust, _trusts, _round), f"SELECT p, round(max(x * CAST(y AS DOUBLE)), 6) AS k FROM {_BOTH} GROUP BY p")
+add("confidence_l5", _valued(_l5, S.confidence, _trusts, _round), f"SELECT p, round(max(least(x, CAST(y AS DOUBLE))), 6) AS k FROM {_BOTH} GROUP BY p")
 add("bag_o5", _valued(wbench("O5"), S.bag), f"SELECT g.s AS c, CAST(CASE WHEN count(e.u) = 0 THEN 1 ELSE count(e.u) END AS BIGINT) AS k FROM {_where('segment', chr(111) + " = 'BUILDING'")} g LEFT JOIN {rel('did')} e ON e.s = g.s GROUP BY g.s")
 
 
@@ -251,7 +254,7 @@ add("scheme_sizes_multi", lambda s, d: scheme_sizes(kg(s, d, "multi")), f"WITH q
 
 # --- baselines ------------------------------------------------------------------------------------------------------------------------------------
 
-for _n in ("L3", "F2", "C1"):
+for _n in MONOTONE:
     add(f"relational_{_n.lower()}", lambda s, d, q=wbench(_n): relational_how(q, graph_for(q)(s, d).quads), how_sql(wbench(_n), from_tables, "duckdb"))
 add("relational_o5_unsound", lambda s, d: relational_how(wbench("O5"), graph_for(wbench("O5"))(s, d).quads), how_sql(A.Select(("c",), A.And(T(v("c"), "segment", "BUILDING"), T(v("c"), "did", v("e")))), from_tables, "duckdb"))
 _MOLECULE_L3 = f"SELECT c, array_to_string(list_sort([CASE WHEN count(*) > 1 THEN '(' || string_agg(eu, ' + ' ORDER BY eu) || ')' ELSE any_value(eu) END, any_value(gu)]), '*') AS poly FROM {_joined_l3} j GROUP BY c"
@@ -263,7 +266,7 @@ add("base_l3", lambda s, d: original(_l3, base_graph(graph_for(_l3)(s, d))), f"S
 
 # --- star, union, minus ---------------------------------------------------------------------------------------------------------------------------
 
-for _seed in range(4):
+for _seed in range(6):
     _star, _union, _minus = (realkg.realkg(k, _seed) for k in ("star", "union", "minus"))
     add(f"star_{_seed}", how_query(_star), how_sql(_star, from_tables, "duckdb"))
     add(f"union_{_seed}", how_query(_union), how_sql(_union, from_tables, "duckdb"))
@@ -320,6 +323,80 @@ def _non_aggregate(spark: SparkSession, d: str) -> DataFrame:
 
 add("h06_rows", _non_aggregate, f"SELECT round(l_extendedprice, 2) AS price, round(l_discount, 2) AS disc, string_agg({_line_key}, ' + ' ORDER BY {_line_key}) AS poly FROM lineitem WHERE l_shipdate >= TIMESTAMP '1996-01-01' AND l_shipdate < TIMESTAMP '1997-01-01' AND l_discount BETWEEN 0.045 AND 0.075 AND l_quantity < 24 GROUP BY l_extendedprice, l_discount")
 
+for _n in tpch.IDS:
+    if f"{_n}_rows" not in QUERIES:
+        add(f"{_n}_rows", lambda s, d, n=_n: how(tpch.tpch(n, aggregate=False), Graph(s, None, sourced(s, d))).select(*tpch.template(n)[1], *[F.round(x, 2).alias(x) if x in tpch.ROUNDED else F.col(x) for x in tpch.measured(n)], "poly"), tpch.rows_sql(_n))
+    add(f"{_n}_lineage", lambda s, d, n=_n: how_agg(tpch.tpch(n), Graph(s, None, sourced(s, d))).select(*tpch.template(n)[1], "poly"), tpch.lineage_sql(_n))
+_PLACES = {"cheapest": 6, "share": 6, "percent": 6}
+for _n, _sql in tpch.FINISHED.items():
+    add(f"{_n}_finished", lambda s, d, n=_n: (lambda df: df.select(*[F.round(c, _PLACES.get(c, 2)).alias(c) if t == "double" else F.col(c) for c, t in df.dtypes]))(evaluate(tpch.finished(n), Graph(s, None, sourced(s, d)))), _sql)
+_per_order = A.Group(("o",), (("count", None, "n"),), A.BGP(T(v("o"), "contains", v("p")), T(v("o"), "status", "F")))
+_PER_ORDER = f"SELECT c.o, c.n, l.poly FROM (SELECT x.s AS o, count(*) AS n FROM (SELECT DISTINCT s, o FROM {rel('contains')}) x JOIN {_where('status', chr(111) + " = 'F'")} f ON f.s = x.s GROUP BY x.s) c JOIN (SELECT x.s AS o, 'delta(' || string_agg(array_to_string(list_sort([x.u, f.u]), '*'), ' + ' ORDER BY array_to_string(list_sort([x.u, f.u]), '*')) || ')' AS poly FROM {rel('contains')} x JOIN {_where('status', chr(111) + " = 'F'")} f ON f.s = x.s GROUP BY x.s) l ON l.o = c.o"
+for _scheme in ("quads", "statement", "standard"):
+    add(f"aggregate_rewriting_{_scheme}", lambda s, d, x=_scheme: how_agg(_per_order, Graph(s, encode(graph_for(_per_order)(s, d).quads, x), {}, x), x), _PER_ORDER)
+
+# --- single rules of the language, the algebra and the rewritings ---------------------------------------------------------------------------------
+
+_SEG = _where("segment", "o = 'BUILDING'")
+_building = T(v("c"), "segment", "BUILDING")
+add("empty_pattern", lambda s, d: how(A.Empty(), kg(s, d, predicates=["segment"])), "SELECT '1' AS poly")
+add("empty_pattern_annotated", lambda s, d: annotate(A.Empty(), kg(s, d, predicates=["segment"]), S.bag()), "SELECT CAST(1 AS BIGINT) AS k")
+add("empty_pattern_joined", how_query(A.And(A.Empty(), _building)), f"SELECT s AS c, u AS poly FROM {_SEG}")
+add("empty_pattern_tree", _tree(A.And(A.Empty(), _building)), f"SELECT s AS c, u AS poly FROM {_SEG}")
+_shout = A.Select(("c", "y"), A.Bind(T(v("c"), "segment", v("g")), call("lcase", var("g")), "y"))
+_SHOUT = f"SELECT s AS c, lower(o) AS y, u AS poly FROM {rel('segment')}"
+add("bind_flat", how_query(_shout), _SHOUT)
+add("bind_tree", _tree(_shout), _SHOUT)
+add("bind_annotated", _annotated_how(_shout), _SHOUT)
+_quiet = A.Diff(A.Select(("c",), A.Filter(T(v("c"), "segment", v("g")), var("g").eq("BUILDING"))), T(v("c"), "did", v("e")))
+add("filter_tree", how_query(_quiet), difference_sql(f"SELECT s AS c, u FROM {_SEG}", f"SELECT s AS c, u FROM {rel('did')}", "c"))
+_FAR_IF = f"SELECT l.s AS c, l.o AS n, r.s AS s, r.o AS m, array_to_string(list_sort([l.u, r.u]), '*') AS poly FROM {rel('locatedIn')} l JOIN {rel('basedIn')} r ON r.o = l.o UNION ALL SELECT c, n, NULL, NULL, poly FROM ({_FAR}) x"
+add("how_optionalif_supplier", how_query(_far_if), _FAR_IF)
+add("algebra_optionalif_supplier", _annotated_how(_far_if), _FAR_IF)
+add("plain_diffif_no_supplier", lambda s, d: evaluate(_far, graph_for(_far)(s, d)), f"SELECT s AS c, o AS n FROM {rel('locatedIn')} WHERE o NOT IN (SELECT o FROM {rel('basedIn')})")
+_built = match(("?c", "did", "?e")).match(("?c", "segment", "BUILDING")).select("?c").query
+add("builder_l3", how_query(_built), how_sql(wbench("L3"), from_tables, "duckdb"))
+for _label, _text, _sql in (
+    ("optional", "SELECT ?c { ?c segment BUILDING OPTIONAL { ?c did ?e } }", _OPT["O5"]),
+    ("filter", 'SELECT ?c ?g { ?c segment ?g FILTER(?g != "BUILDING") }', f"SELECT s AS c, o AS g, u AS poly FROM {rel('segment')} WHERE o <> 'BUILDING'"),
+    ("union", "SELECT ?c { { ?c segment BUILDING } UNION { ?c segment MACHINERY } }", f"SELECT s AS c, u AS poly FROM {rel('segment')} WHERE o IN ('BUILDING', 'MACHINERY')"),
+):
+    add(f"parsed_{_label}", how_query(parse(_text)), _sql)
+for _n in ("L2", "S2", "F1"):
+    for _scheme in ("statement", "standard"):
+        add(f"plain_reified_{_scheme}_{_n.lower()}", lambda s, d, q=wbench(_n), x=_scheme: on_reified(q, Graph(s, encode(graph_for(q)(s, d).quads, x), {}, x), x), f"SELECT {', '.join(wbench(_n).names)} FROM ({conjunctive(wbench(_n), from_tables, 'duckdb')}) x")
+_direct_how = A.Select(("ck",), A.Rel("orders", (("o_custkey", v("ck")), ("o_orderstatus", "F"), ("o_orderpriority", "1-URGENT"))))
+_DIRECT_HOW = "SELECT cast(o_custkey as string) AS ck, string_agg('o:' || o_orderkey, ' + ' ORDER BY 'o:' || o_orderkey) AS poly FROM orders WHERE o_orderstatus = 'F' AND o_orderpriority = '1-URGENT' GROUP BY o_custkey"
+add("direct_how_orders", lambda s, d: how(_direct_how, Graph(s, encode_direct(sourced(s, d, ["orders"])["orders"], "orders"), {}, "direct"), "direct"), _DIRECT_HOW)
+add("direct_virtual_orders", lambda s, d: how(_direct_how, Graph(s, None, {"orders": sourced(s, d, ["orders"])["orders"].withColumn("o_custkey", F.col("o_custkey").cast("string"))})), _DIRECT_HOW)
+for _n in MONOTONE:
+    add(f"molecule_expanded_{_n.lower()}", lambda s, d, q=wbench(_n): (lambda df: df.withColumn("poly", poly.expanded(F.col("poly"))))(molecule_how(q, molecules(graph_for(q)(s, d).quads))), how_sql(wbench(_n), from_tables, "duckdb"))
+
+# --- polynomials: normal forms, values by join ------------------------------------------------------------------------------------------------------
+
+add("expanded_l3", lambda s, d: QUERIES["factored_l3"](s, d).withColumn("poly", poly.expanded(F.col("poly"))), SQL["how_l3"])
+add("simplified_docs", lambda s, d: QUERIES["how_diff_unlabelled_docs"](s, d).withColumn("poly", poly.simplified(F.col("poly"))), f"SELECT d, regexp_replace(poly, '^[(](.*) - 0[)]$', '\\1') AS poly FROM ({SQL['how_diff_unlabelled_docs']}) x")
+add("normal_form_docs", lambda s, d: poly.long_form(QUERIES["how_diff_unlabelled_docs"](s, d), "poly", ["d"]).select("d", "monomial", "coefficient", "source", "exponent", "excluded"), f"SELECT l.s AS d, CAST(0 AS INT) AS monomial, CAST(1 AS INT) AS coefficient, unnest([l.u, r.u]) AS source, CAST(1 AS INT) AS exponent, unnest([false, true]) AS excluded FROM {rel('lang')} l JOIN {rel('quality')} r ON r.s = l.s UNION ALL SELECT l.s, 0, 1, l.u, 1, false FROM {rel('lang')} l WHERE l.s NOT IN (SELECT s FROM {rel('quality')})")
+add("coefficients_union_self", lambda s, d: poly.long_form(how_query(_twice)(s, d), "poly", ["c"]).select("c", "coefficient", "source"), f"SELECT s AS c, CAST(2 AS INT) AS coefficient, u AS source FROM {_SEG}")
+add("equivalent_l3", lambda s, d: (lambda a, b: a.join(b, "c").agg(F.count(F.lit(1)).alias("answers")))(QUERIES["how_l3"](s, d), QUERIES["expanded_l3"](s, d).withColumnRenamed("poly", "p2")), f"SELECT count(DISTINCT c) AS answers FROM {_joined_l3} j")
+_long_l3 = lambda s, d: poly.long_form(how_query(_l3)(s, d), "poly", ["c"])
+add("specialise_cost_l3", lambda s, d: _round(specialise_long(_long_l3(s, d), ["c"], S.cost(), _costs(s, d))), SQL["cost_l3"])
+add("specialise_bag_l3", lambda s, d: specialise_long(_long_l3(s, d), ["c"], S.bag(), s.createDataFrame([], "src string, k long")), SQL["bag_l3"])
+add("specialise_boolean_docs", lambda s, d: specialise_long(poly.long_form(how_query(_docs)(s, d), "poly", ["d"]), ["d"], S.boolean(), s.createDataFrame([], "src string, k boolean")), f"SELECT s AS d, s NOT IN (SELECT s FROM {rel('quality')}) AS k FROM {rel('lang')}")
+add("probability_l3", lambda s, d: probabilities(how_query(_l3)(s, d), ["c"], valuation(s, d, "probability")).select("c", F.round("probability", 6).alias("probability")), f"SELECT c, round(0.9 * (1 - product(1 - value / (value + 100))), 6) AS probability FROM {_joined_l3} j JOIN events ON eu = 'e:' || event_id GROUP BY c")
+add("guarded_l3", lambda s, d: guarded(how_query(_l3)(s, d), 3).select("c", "n_terms", "truncated"), f"SELECT c, count(*) AS n_terms, count(*) > 3 AS truncated FROM {_joined_l3} j GROUP BY c")
+add("valuation_cost", lambda s, d: valuation(s, d, "cost").select("src", F.round("k", 6).alias("k")), "SELECT 'e:' || event_id AS src, round(max(value), 6) AS k FROM events GROUP BY event_id")
+
+
+def _subtable(spark: SparkSession, d: str) -> DataFrame:
+    """The left side of a difference, as a provenance table of its own, decoded."""
+    pt = provenance_table(rewrite_tree(_quiet), graph_for(_quiet)(spark, d))
+    return decode_tree(subtable(pt, pt.tree.children[0].path))
+
+
+add("subtable_left", _subtable, f"SELECT s AS c, u AS poly FROM {_SEG}")
+add("table_values", lambda s, d: (lambda pt: pt.values(pt.tree.walk().__next__().column).agg(F.count(F.lit(1)).alias("roots")))(provenance_table(rewrite_tree(_quiet), graph_for(_quiet)(s, d))), f"SELECT count(*) AS roots FROM {_SEG}")
+
 # --- relational operators -----------------------------------------------------------------------------------------------------------------------
 
 
@@ -361,6 +438,24 @@ add("cheapest_l3", lambda s, d: R.cheapest(QUERIES["cost_l3"](s, d), 5, ["c"]),
 add("salted_lineage_l3", lambda s, d: R.salted_sum(annotate(A.And(T(v("c"), "did", v("e")), T(v("c"), "segment", "BUILDING")), graph_for(_l3)(s, d), S.lineage()), ["c"], S.lineage()).select("c", F.array_join("k", ",").alias("sources")), SQL["lineage_l3"])
 add("approx_sources_did", lambda s, d: R.approx_sources(quads(s, d, predicates=["did"]), ["o"], "g"))
 
+add("cube_lineage", lambda s, d: lineage_rollup(sourced(s, d, ["supplier"])["supplier"].join(s.read.parquet(f"{d}/nation.parquet"), F.col("n_nationkey") == F.col("s_nationkey")), ["n_regionkey", "n_name"], F.col("src"), cube=True).select("n_regionkey", "n_name", "level", F.array_join("sources", ",").alias("sources")), SQL["rollup_lineage"].replace("ROLLUP", "CUBE"))
+_totals = lambda s, d: _k(s.read.parquet(f"{d}/orders.parquet").select(F.col("o_custkey").alias("user"), F.col("o_orderkey").alias("ok"), F.col("o_totalprice").alias("total")))
+add("ranked_orders", lambda s, d: R.ranked(_totals(s, d), ["user"], [F.desc("total"), F.asc("ok")]).select("ok", "row_number", "rank", "dense_rank", "ntile", "k"), "SELECT o_orderkey AS ok, CAST(row_number() OVER w AS INT) AS row_number, CAST(rank() OVER w AS INT) AS rank, CAST(dense_rank() OVER w AS INT) AS dense_rank, CAST(ntile(4) OVER w AS INT) AS ntile, CAST(1 AS BIGINT) AS k FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey)")
+add("shifted_events", lambda s, d: R.shifted(_events(s, d).withColumn("k", F.lit(2).cast("long")), ["user"], ["ts", "event_id"], "event_id", S.bag()).select("event_id", "previous_event_id", "next_event_id", "k"), "SELECT event_id, lag(event_id) OVER w AS previous_event_id, lead(event_id) OVER w AS next_event_id, CAST(CASE WHEN lag(event_id) OVER w IS NULL THEN 2 ELSE 4 END AS BIGINT) AS k FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
+add("broadcast_join_nations", lambda s, d: R.join(_k(s.read.parquet(f"{d}/customer.parquet").select(F.col("c_custkey").alias("user"), F.col("c_nationkey").alias("nation"))), _nk(s, d, "nation", "n_nationkey"), ["nation"], S.bag(), small=True), "SELECT c_nationkey AS nation, c_custkey AS user, CAST(1 AS BIGINT) AS k FROM customer")
+add("sample_of_everything_l3", lambda s, d: R.sample_terms(_long_l3(s, d), ["c"], 1000).agg(F.count(F.lit(1)).alias("entries")), f"SELECT 2 * count(*) AS entries FROM {_joined_l3} j")
+
+# --- the stream operators on the whole table as one batch ------------------------------------------------------------------------------------------
+
+_stream = lambda s, d: s.read.parquet(f"{d}/events.parquet").withColumn("src", F.concat(F.lit("e:"), F.col("event_id").cast("string")))
+add("window_lineage_days", lambda s, d: windows.window_lineage(_stream(s, d)).select("start", "event_type", "n", F.round("total", 4).alias("total"), "poly"), "SELECT date_trunc('day', ts)::TIMESTAMP AS start, event_type, count(*) AS n, round(sum(value), 4) AS total, 'delta(' || string_agg('e:' || event_id, ' + ' ORDER BY 'e:' || event_id) || ')' AS poly FROM events GROUP BY 1, 2")
+add("session_lineage", lambda s, d: windows.session_lineage(_stream(s, d)).select("user_id", "start", "n", F.array_join("sources", ",").alias("sources")), "WITH a AS (SELECT *, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 2 HOUR THEN 0 ELSE 1 END AS fresh FROM events), b AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS g FROM a) SELECT user_id, min(ts) AS start, count(*) AS n, string_agg('e:' || event_id, ',' ORDER BY 'e:' || event_id) AS sources FROM b GROUP BY user_id, g")
+add("events_with_segments", lambda s, d: windows.pattern_with_static(_stream(s, d), sourced(s, d, ["customer"])["customer"].select(F.col("c_custkey").alias("c"), F.col("c_mktsegment").alias("segment"), F.col("src").alias("csrc"))), "SELECT c_custkey AS c, c_mktsegment AS segment, event_type, array_to_string(list_sort(['e:' || event_id, 'c:' || c_custkey]), '*') AS poly FROM events JOIN customer ON c_custkey = user_id")
+_FOLLOWED = "SELECT a.user_id AS u, a.ts AS t1, CASE WHEN b.event_id IS NULL THEN '(e:' || a.event_id || ' - 0)' ELSE array_to_string(list_sort(['e:' || a.event_id, 'e:' || b.event_id]), '*') END AS poly FROM (SELECT * FROM events WHERE event_type = 'click') a LEFT JOIN (SELECT * FROM events WHERE event_type = 'purchase') b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 24 HOUR"
+add("click_then_purchase", lambda s, d: windows.followed_by(_stream(s, d), "click", "purchase", "24 hours"), f"SELECT * FROM ({_FOLLOWED}) x WHERE poly LIKE '%*%'")
+add("click_without_purchase", lambda s, d: windows.followed_by(_stream(s, d), "click", "purchase", "24 hours", outer=True), _FOLLOWED)
+add("late_sources", lambda s, d: windows.late_sources(_stream(s, d), "2024-01-02"), "SELECT 'e:' || event_id AS src, ts FROM events WHERE ts < TIMESTAMP '2024-01-02'")
+
 # --- measures -------------------------------------------------------------------------------------------------------------------------------------
 
 add("sizes_docs", lambda s, d: sizes(_docs, graph_for(_docs)(s, d)), f"SELECT count(*) AS support, count(*) FILTER (WHERE d NOT IN (SELECT s FROM {rel('quality')})) AS actual, count(*) AS provenance_rows, CAST(8 AS BIGINT) AS columns, CAST(7 AS BIGINT) AS columns_added, CAST(2 AS BIGINT) AS leaves FROM ({_LEFT['docs']}) l")

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from howprov import metrics
-from howprov.operators.aggregate import annotate_agg
+from howprov.operators.aggregate import how_agg
 from howprov.operators.baselines import molecule_how, molecules, relational_how
 from howprov.operators.decode import how
 from howprov.operators.evaluate import Graph, base_graph, evaluate
@@ -32,7 +32,7 @@ def sweep(spark: SparkSession, sf_dir: str, names: list[str], fractions: list[fl
         graph = Graph(spark, None, sampled(tables, fraction))
         for name in names:
             q, flat = tpch(name), tpch(name, aggregate=False)
-            rows.append((name, fraction, True, metrics.time_query(lambda q=q, g=graph: evaluate(q, g), runs), metrics.time_query(lambda q=q, g=graph: annotate_agg(q, g), runs)))
+            rows.append((name, fraction, True, metrics.time_query(lambda q=q, g=graph: evaluate(q, g), runs), metrics.time_query(lambda q=q, g=graph: how_agg(q, g), runs)))
             rows.append((name, fraction, False, metrics.time_query(lambda q=flat, g=graph: evaluate(q, g), runs), metrics.time_query(lambda q=flat, g=graph: how(q, g), runs)))
     return spark.createDataFrame(rows, "query string, fraction double, aggregate boolean, base double, provenance double")
 
