@@ -20,12 +20,17 @@ from howprov.plans import algebra as A
 
 @dataclass
 class Graph:
-    """``quads``: s, p, o (strings) and, where triples have sources beside them, g. ``tables``: wide tables with a column ``src``."""
+    """``quads``: s, p, o (strings) and, where triples have sources beside them, g. ``tables``: wide tables with a column ``src``.
+
+    ``views``: predicates that are a column of a wide table whose subject names a row and is unique: table and the SQL of subject, object and source. Patterns on one
+    such subject are answered by one scan of the table instead of joins of it with itself.
+    """
 
     spark: SparkSession
     quads: DataFrame | None = None
     tables: dict[str, DataFrame] = field(default_factory=dict)
     scheme: str = "quads"
+    views: dict[str, tuple[str, str, str, str]] = field(default_factory=dict)
 
 
 def columns(df: DataFrame) -> dict[str, Column]:
@@ -137,6 +142,47 @@ def simple_keys(q: A.Diff | A.Optional, left: DataFrame, right: DataFrame) -> li
     return shared if shared and set(shared) <= strong and q.cond is None else None
 
 
+def _conjuncts(q: A.Query) -> list[A.Query]:
+    return _conjuncts(q.left) + _conjuncts(q.right) if isinstance(q, A.And) else [q]
+
+
+def star_scan(star: list[A.Triple], graph: Graph) -> DataFrame:
+    """Patterns on one subject that are columns of one table: one scan, no join."""
+    table, subject, _, _ = graph.views[star[0].p]
+    cells = [graph.views[t.p] for t in star]
+    df = graph.tables[table].select(F.expr(subject).alias("s"), *[F.expr(x[2]).alias(f"o{i}") for i, x in enumerate(cells)], *[F.expr(x[3]).alias(f"g{i}") for i, x in enumerate(cells)])
+    df = df.where(" and ".join(["s is not null", *(f"o{i} is not null" for i in range(len(star)))]))
+    return matched(df, {"s": star[0].s} | {f"o{i}": t.o for i, t in enumerate(star)} | {f"g{i}": t.u for i, t in enumerate(star) if t.u})
+
+
+def joined_stars(q: A.And, graph: Graph) -> DataFrame | None:
+    """A conjunction with stars over one row each, joined along shared variables; None where it has none."""
+    stars: dict[tuple, list[A.Triple]] = {}
+    parts = _conjuncts(q)
+    for t in parts:
+        if isinstance(t, A.Triple) and isinstance(t.p, str) and t.p in graph.views:
+            stars.setdefault((t.s, graph.views[t.p][0]), []).append(t)
+    if not any(len(x) > 1 for x in stars.values()):
+        return None
+    queue: list[tuple[DataFrame, frozenset[str], frozenset[str]]] = []
+    for t in parts:
+        star = stars.get((t.s, graph.views[t.p][0])) if isinstance(t, A.Triple) and isinstance(t.p, str) and t.p in graph.views else None
+        if star and len(star) > 1:
+            if star[0] is t:
+                bound = frozenset().union(*(A.in_scope(x) for x in star))
+                queue.append((star_scan(star, graph), bound, bound))
+        else:
+            queue.append((evaluate(t, graph), A.in_scope(t), A.strongly_bound(t)))
+    out, scope, strong = queue.pop(0)
+    while queue:
+        at = next((i for i, x in enumerate(queue) if x[1] & scope), 0)
+        right, more, bound = queue.pop(at)
+        shared = sorted(scope & more)
+        out = out.join(right, shared) if shared and set(shared) <= strong & bound else compatible_join(out, right, shared, strong, bound)
+        scope, strong = scope | more, strong | bound
+    return out
+
+
 def evaluate(q: A.Query, graph: Graph) -> DataFrame:
     """The bag of mappings of q, one column for each variable in scope."""
     match q:
@@ -145,6 +191,8 @@ def evaluate(q: A.Query, graph: Graph) -> DataFrame:
         case A.Triple() | A.Rel():
             return scan(q, graph)
         case A.And():
+            if graph.views and (stars := joined_stars(q, graph)) is not None:
+                return stars
             left, right = evaluate(q.left, graph), evaluate(q.right, graph)
             if isinstance(q.left, A.Empty) or isinstance(q.right, A.Empty):
                 return right if isinstance(q.left, A.Empty) else left
@@ -203,4 +251,4 @@ def grouped(q: A.Group, df: DataFrame) -> DataFrame:
 def base_graph(graph: Graph) -> Graph:
     """The set of triples without sources: what a query without provenance runs on."""
     quads = graph.quads.select("s", "p", "o").distinct() if graph.quads is not None else None
-    return Graph(graph.spark, quads, graph.tables, "none")
+    return Graph(graph.spark, quads, graph.tables, "none", graph.views)
