@@ -452,3 +452,113 @@ def test_pipeline_stages(spark, tmp_path):
         seen[name] = docs.count()
     assert seen["toxicity"] < 903 and seen["line dedup"] == seen["toxicity"] and seen["mixing"] < seen["near-duplicates"]
     assert corpus_pipeline.run(spark, path).select("doc_id").distinct().count() == docs.select("doc_id").distinct().count()
+
+
+# --- rows and names that clash, damage, and versions in plain Python ---------------------------------------------------------------------------------
+
+
+def test_lines_are_counted_by_document(spark):
+    line = "a line that is long enough"
+    rows = [(1, line, "a"), (1, line + "\nx", "b"), (2, line, "c")]
+    out, n, dropped = linededup.drop_shared_lines(spark.createDataFrame(rows, "doc_id long, text string, n_lines string"))
+    assert out.columns == ["doc_id", "text", "n_lines", n, dropped] and n != "n_lines" and out.agg(F.sum(dropped)).first()[0] == 0
+    rows = [(1, line, "g"), (1, "y\n" + line, "g"), (2, line, "g"), (3, line.upper() + " ", "g"), (None, "z\n" + line, "g")]
+    out, n, dropped = linededup.drop_shared_lines(spark.createDataFrame(rows, "doc_id long, text string, gone string"))
+    assert sorted((r["doc_id"] or 0, r["text"], r[n], r[dropped], r["gone"]) for r in out.collect()) == [(0, "z", 2, 1, "g"), (1, "", 1, 1, "g"), (1, "y", 2, 1, "g"), (2, "", 1, 1, "g"), (3, line.upper() + " ", 1, 0, "g")]
+
+
+def test_temporary_tables_go(spark):
+    path = lambda df: df._written_at.removeprefix("file:")
+    with common.temporary(spark) as outer:
+        with common.temporary(spark) as keep:
+            a, b = common.cut(spark.range(3), "a"), keep(common.cut(spark.range(4), "b"))
+        assert not os.path.exists(path(a)) and b.count() == 4
+        outer(b)
+    assert b.count() == 4 and common.fresh_names(b, "id", "x") == ["_id", "x"]
+
+
+def test_damaged_members_are_reported():
+    import io
+
+    members = [warc.record(i, "u", f"page {i} ".encode() * 5000 * (1 + 99 * (i == 3)), None) for i in range(8)]
+    starts = [sum(map(len, members[:i])) for i in range(9)]
+    data = bytearray(b"".join(members))
+    for i in range(20):
+        data[starts[5] + 200 + i] ^= 0x5A
+    data = bytes(data[:-30])
+    for step in (1000, 1 << 22):
+        got = [r for at in range(0, len(data), step) for r in warc.records_in(io.BytesIO(data), at, at + step)]
+        assert [(o, p) for o, _, p in got] == [(s, "damaged" if i == 5 else "cut off" if i == 7 else None) for i, s in enumerate(starts[:8])]
+        assert all(warc.parse_record(d)[2] == f"page {i} ".encode() * 5000 * (1 + 99 * (i == 3)) for i, (_, d, p) in enumerate(got) if not p)
+
+
+def test_plain_words_meet_the_whole_tokenizer():
+    from howprov import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path, rnd = _tokenizer_assets.path("word_bpe_49k.json"), random.Random(1)
+    tok, many = Tokenizer.from_file(path), packing.document_ids(path)
+    signs = [chr(i) for i in range(33, 127)] + list("ÀÉßÿ×÷µªºñçÞþŸİıΣσςAаБ日本éǅ٣½​\xa0\xad\x7f\x85") + ["'s", "'ll", " ", "\n", "\t", "9"]
+    texts = ["".join(rnd.choice(signs) for _ in range(rnd.randint(0, 60))) for _ in range(1500)] + ["", "don't STOP, naïve café 2024!"]
+    for text, got in zip(texts, many([t.encode() for t in texts]), strict=True):
+        assert got == np.array([*tok.encode(text, add_special_tokens=False).ids, 2], "<u2").tobytes(), text
+
+
+def test_packing_of_long_repeated_and_nameless_documents(spark):
+    rnd = random.Random(8)
+    text = lambda n: " ".join(rnd.choice(["ship", "harbour", "x,", "north"]) for _ in range(n))
+    rows = [(1, text(13_000)), (1, text(700)), (None, text(50)), (None, None), (2, text(4096))] + [(10 + i, text(rnd.randint(20, 1500))) for i in range(60)]
+    got = packing.pack(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sum(r["length"] for r in got) == sum(r["doc_tokens"] for r in got if r["start"] == 0)
+    by_seq = collections.defaultdict(list)
+    for r in got:
+        by_seq[r["sequence_id"]].append((r["offset"], r["length"]))
+    for parts in by_seq.values():
+        at = 0
+        for offset, length in sorted(parts):
+            assert offset == at
+            at += length
+        assert at <= packing.CAPACITY
+    total = sum(r["length"] for r in got)
+    assert len(by_seq) <= -(-total // packing.CAPACITY) + 2 and sum(r["length"] == packing.CAPACITY for r in got) >= 3
+
+
+def test_nearest_terms_against_all_distances():
+    rnd = random.Random(3)
+    for rep in range(60):
+        letters = "ab" if rep % 2 else "abcd"
+        word = lambda: "".join(rnd.choice(letters) for _ in range(rnd.randint(1, 14)))
+        terms = sorted({word() for _ in range(12)})
+        look = toxicity.Model(terms).lookup()
+        for w in {word() for _ in range(20)} | {t[:i] + rnd.choice(letters) + t[i + rnd.randint(0, 1) :] for t in terms for i in (0, len(t) // 2, len(t))}:
+            near = [(d, i) for i, t in enumerate(terms) if (d := distance(t, w)) <= toxicity.allowed_edits(t)]
+            assert look[w] == ((terms.index(w), 0) if w in terms else min(near)[::-1] if near else None)
+
+
+def test_scores_against_plain_python():
+    m = toxicity.Model(["wretchling", "snivelbag"], [5.0, 3.0], bias=-3.0)
+    look = m.lookup()
+
+    def plain(text):
+        words, sums, at = re.findall(r"[^\W_]+", text), [0.0, 0.0, 0.0], 0
+        for i, w in enumerate(words):
+            low = text.index(w, at)
+            at = low + len(w)
+            hit = min(((distance(t, w.lower()), j) for j, t in enumerate(m.terms) if distance(t, w.lower()) <= toxicity.allowed_edits(t)), default=None)
+            if hit:
+                line = text[text.rfind("\n", 0, low) + 1 :].split("\n")[0]
+                before, after = line[: low - text.rfind("\n", 0, low) - 1], line[low - text.rfind("\n", 0, low) - 1 + len(w) :]
+                told = before.lstrip().startswith(">") or before.count('"') % 2 and '"' in after or any(x.lower() in toxicity.REPORT for x in words[max(0, i - 5) : i] + words[i + 1 : i + 6])
+                sums[2 if told else 1 if hit[0] else 0] += m.weights[hit[1]]
+        z = m.bias + sum(a * np.log1p(x) for a, x in zip(m.slopes, sums, strict=True))
+        return 1 / (1 + np.exp(-z))
+
+    for text in ("you wretchling", "İx \"wretchling\" y", "İİİ you Wretchlin and SNIVELBAGG\n> snivelbag", "they Said wretchling", "nothing", "", "a wretchling " * 3):
+        assert m.score(m.features(text, look)) == pytest.approx(plain(text))
+    assert m.score(m.features('İx "wretchling" y', look)) < m.score(m.features("İx wretchling y", look))
+
+
+def test_every_candidate_can_be_confirmed(spark):
+    texts = [(i, " ".join(f"w{j + 40 * (i // 3)}" for j in range(40 - i % 3))) for i in range(9)]
+    rows = neardup.near_duplicates(spark.createDataFrame(texts, "doc_id long, text string"), 3, 85, slack=None).collect()
+    assert {r["doc_id"]: r["component_id"] for r in rows} == {i: i - i % 3 for i in range(9)}
