@@ -10,7 +10,7 @@ from howprov.plans import algebra as A
 from howprov.plans.sql import how_sql
 from howprov.sources.reify import reify
 
-from .evaluate import Graph, evaluate
+from .evaluate import Graph, condition, evaluate
 
 
 def original(q: A.Query, graph: Graph) -> DataFrame:
@@ -83,6 +83,9 @@ def molecule_how(q: A.Query, mols: DataFrame) -> DataFrame:
     for t in (t for star in stars for t in star):
         for n in {x.name for x in (t.s, t.o) if isinstance(x, A.Var)}:
             uses[n] = uses.get(n, 0) + 1
+    filters = [x.cond for x in A.walk(q) if isinstance(x, A.Filter)]
+    for n in (n for cond in filters for n in A.variables_of(cond)):
+        uses[n] = uses.get(n, 0) + 1
     out = None
     for star in stars:
         subject = star[0].s
@@ -110,4 +113,6 @@ def molecule_how(q: A.Query, mols: DataFrame) -> DataFrame:
             shared = [n for n in bound if n in out.columns]
             other = df.withColumnRenamed("_k", "_k2")
             out = (out.join(other, shared) if shared else out.crossJoin(other)).withColumn("_k", poly.times(F.col("_k"), F.col("_k2"))).drop("_k2")
+    for cond in filters:
+        out = out.where(condition(cond, out.drop("_k")))
     return out.groupBy(*names).agg(poly.text(poly.plus_agg(F.col("_k"))).alias("poly"))
