@@ -28,7 +28,7 @@ from .common import cut, table
 #: Parameters of the fit: labelled rows, different surroundings that a term needs in toxic texts, its evidence (standard score) and log odds.
 SAMPLE_ROWS, LEAST_SURROUNDINGS, LEAST_EVIDENCE, LEAST_ODDS = 20_000, 3, 3.0, 2.0
 THRESHOLD = 0.7
-CACHED = 100_000
+CACHED = 300_000
 WINDOW = 5
 WORD = re.compile(r"[^\W_]+")
 QUOTES = (('"', '"'), ("“", "”"), ("«", "»"), ("„", "“"))
@@ -87,50 +87,67 @@ def matches(root: Node, word: str, edits: int) -> list[tuple[int, int]]:
     return found
 
 
+def letters_of(word: str) -> int:
+    """The set of a word's letters as bits, by code point modulo 64: each edit adds at most one bit and takes at most one away."""
+    bits = 0
+    for c in word:
+        bits |= 1 << (ord(c) & 63)
+    return bits
+
+
+def _may_be_near(letters: int, others: list[int], edits: int) -> bool:
+    """False if ``letters`` differ from each of the others by more than ``edits`` allow."""
+    for o in others:
+        if (o & ~letters).bit_count() <= edits and (letters & ~o).bit_count() <= edits:
+            return True
+    return False
+
+
+#: Which part of a term stands whole in a word.
+HEAD, TAIL, MIDDLE = 0, 1, 2
+
+
 class _Lookup(dict):
     """A word as it stands in a text -> (term, distance) of the term nearest to it in lower case, or None; ``ignored`` words are never misspellings.
 
     Of a term cut into edits + 1 parts, one stays whole in any misspelling. Where it is the first, the word's automaton runs from the
     trie node behind that part only; where it is the last, from the node of a trie of terms read backwards; a middle part names its terms.
-    Each term is found with its true distance by the part that the best alignment leaves whole.
+    Each term is found with its true distance by the part that the best alignment leaves whole. Tries are kept by length of the word, each with
+    terms of lengths in reach only, and an automaton starts where the letters of a term in the trie allow a match.
     """
 
     def __init__(self, terms: list[str], ignored: frozenset[str]):
         super().__init__()
         self.terms, self.ignored = terms, ignored
         self.exact = {t: i for i, t in enumerate(terms)}
-        self.kinds = []
-        for k in (1, 2):
-            own = [(i, t) for i, t in enumerate(terms) if allowed_edits(t) == k]
-            heads, tails, middles, lengths = {}, {}, {}, set()
-            for i, t in own:
-                n = len(t)
-                cuts = [n * j // (k + 1) for j in range(k + 2)]
-                heads.setdefault(t[: cuts[1]], []).append((i, t[cuts[1] :]))
-                tails.setdefault(t[: cuts[k] - 1 : -1], []).append((i, t[: cuts[k]][::-1]))
-                for j in range(1, k):
-                    middles.setdefault(t[cuts[j] : cuts[j + 1]], []).append((i, t, cuts[j]))
-                lengths |= set(range(n - k, n + k + 1))
-            if own:
-                sides = [({len(x) for x in side}, {x: ([i for i, _ in some], trie([rest for _, rest in some])) for x, some in side.items()}) for side in (heads, tails)]
-                self.kinds.append((k, lengths, sides, {len(x) for x in middles}, middles))
-
-    def _near(self, word: str) -> Iterator[tuple[int, int]]:
+        slices: dict[int, dict[tuple[int, int], dict[str, dict[tuple[int, int], list[tuple[int, str]]]]]] = {}
+        for i, t in enumerate(terms):
+            k, n = allowed_edits(t), len(t)
+            cuts = [n * j // (k + 1) for j in range(k + 2)]
+            for length in range(n - k, n + k + 1) if k else ():
+                at_ends = [(0, cuts[1], HEAD, t[: cuts[1]], t[cuts[1] :]), (length - n + cuts[k], length, TAIL, t[cuts[k] :], t[: cuts[k]][::-1])]
+                inside = [(cuts[j] + move, cuts[j + 1] + move, MIDDLE, t[cuts[j] : cuts[j + 1]], t) for j in range(1, k) for move in range(1 - k, k)]
+                for low, high, kind, part, rest in at_ends + inside:
+                    parts = slices.setdefault(length, {}).setdefault((low, high), {})
+                    parts.setdefault(part, {}).setdefault((k, kind), []).append((i, rest))
+        self.slices = {
+            length: [
+                (low, high, {part: [(*key, [letters_of(terms[i]) for i, _ in own], [i for i, _ in own], trie([rest for _, rest in own])) for key, own in kinds.items()] for part, kinds in parts.items()})
+                for (low, high), parts in here.items()
+            ]
+            for length, here in slices.items()
+        }
+
+    def _near(self, word: str) -> list[tuple[int, int]]:
         """(distance, term) of terms of more than four letters; a term may come up more than once, once at least with its distance."""
-        for k, lengths, sides, sizes, middles in self.kinds:
-            if len(word) not in lengths:
-                continue
-            for (wide, parts), way in zip(sides, (word, word[::-1]), strict=True):
-                for n in wide:
-                    if part := parts.get(way[:n]):
-                        for j, d in matches(part[1], way[n:], k):
-                            yield d, part[0][j]
-            for n in sizes:
-                for at in range(len(word) - n + 1):
-                    for i, term, place in middles.get(word[at : at + n], ()):
-                        if abs(at - place) < k:
-                            for _, d in matches(trie([term]), word, k):
-                                yield d, i
+        near, letters = [], -1
+        for low, high, parts in self.slices.get(len(word), ()):
+            for k, kind, others, ids, root in parts.get(word[low:high], ()):
+                letters = letters_of(word) if letters < 0 else letters
+                if _may_be_near(letters, others, k):
+                    rest = word[high:] if kind == HEAD else word[:low][::-1] if kind == TAIL else word
+                    near += [(d, ids[j]) for j, d in matches(root, rest, k)]
+        return near
 
     def __missing__(self, written: str) -> tuple[int, int] | None:
         best, word = None, written.lower()
