@@ -231,6 +231,62 @@ def test_outliers_are_rejected_and_the_rest_kept(spark):
     assert sum(got[i]["kept"] for i in range(240)) >= 238
 
 
+def concentrated(x, half, floors, starts):
+    """Plain numpy: the regularised least determinant estimate that concentration steps from ``starts`` (mean, covariance) lead to."""
+    best = None
+    for m, c in starts:
+        last = np.inf
+        for _ in range(200):
+            d = np.einsum("ij,jk,ik->i", x - m, np.linalg.inv(c), x - m)
+            near = x[d <= np.sort(d)[int(np.ceil(half * len(x))) - 1]]
+            m, c = near.mean(0), np.cov(near.T, bias=True) + np.diag(np.square(floors))
+            log_det = np.linalg.slogdet(c)[1]
+            if last - log_det < 1e-9:
+                break
+            last = log_det
+        if best is None or log_det < best[0]:
+            best = log_det, m, c
+    return best
+
+
+def test_least_determinant_against_many_random_starts(spark):
+    rng = np.random.default_rng(4)
+    groups = {}
+    for g, n in (("plain", 90), ("far", 200), ("tight", 300)):
+        mix = rng.normal(size=(5, 5))
+        x = rng.normal(size=(n, 5)) @ mix
+        if g != "plain":
+            x[: n // 5] = rng.normal(size=(n // 5, 5)) * (0.05 if g == "tight" else 1.0) + 12 * rng.normal(size=5)
+        groups[g] = x
+    rows = [(g, *map(float, r)) for g, x in groups.items() for r in x] + [("few", 0.0, 0.0, 0.0, 0.0, 0.0)] * 49
+    fit = {r["g"]: r for r in quality.estimates(spark.createDataFrame(rows, "g string, " + ", ".join(f"{x} double" for x in quality.X))).collect()}
+    assert set(fit) == set(groups)
+    for g, x in groups.items():
+        picks = [x[rng.choice(len(x), 8, replace=False)] for _ in range(60)]
+        log_det, mean, cov = concentrated(x, 0.75, quality.FLOORS, [(p.mean(0), np.cov(p.T, bias=True) + np.diag(np.square(quality.FLOORS))) for p in picks])
+        q = np.zeros((5, 5))
+        for i, j in quality.PAIRS:
+            q[i, j] = q[j, i] = fit[g][f"q{i}{j}"]
+        m = np.array([fit[g][f"m{i}"] for i in range(5)])
+        assert abs(fit[g]["log_det"] + np.linalg.slogdet(q)[1]) < 1e-8 and fit[g]["fell"] <= quality.TOLERANCE
+        assert fit[g]["log_det"] <= log_det + 0.05
+        mine = np.einsum("ij,jk,ik->i", x - m, q, x - m)
+        brute = np.einsum("ij,jk,ik->i", x - mean, np.linalg.inv(cov), x - mean)
+        scale = lambda d: 4.3515 / max(np.sort(d)[(len(d) + 1) // 2 - 1], 4.3515)
+        assert abs(fit[g]["scale"] - scale(mine)) < 1e-8
+        clear = np.abs(brute * scale(brute) - quality.CUTOFF) > 3
+        assert ((mine * scale(mine) > quality.CUTOFF) == (brute * scale(brute) > quality.CUTOFF))[clear].all()
+        if g != "plain":
+            assert (mine[: len(x) // 5] * scale(mine) > quality.CUTOFF).all()
+
+
+def test_constant_statistics_and_ties(spark):
+    rows = [("same", 5.0, 1.5, 0.0, 0.0, 0.0)] * 60 + [("same", 5.0, 1.5, 6.0, 0.0, 0.0)] * 3
+    (fit,) = quality.estimates(spark.createDataFrame(rows, "g string, " + ", ".join(f"{x} double" for x in quality.X))).collect()
+    assert [fit[f"m{i}"] for i in range(5)] == [5.0, 1.5, 0.0, 0.0, 0.0] and fit["scale"] == 1.0
+    assert abs(fit["log_det"] - 2 * np.log(quality.FLOORS).sum()) < 1e-9
+
+
 # --- licences ----------------------------------------------------------------------------------------------------------------------------------
 
 
