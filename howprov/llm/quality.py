@@ -85,18 +85,23 @@ ESTIMATE = ["log_det", "start", *[f"m{i}" for i in range(P)], *[f"q{i}{j}" for i
 
 
 def _inverse(moments: DataFrame) -> DataFrame:
-    """g and ``ESTIMATE`` from g, start, m_i and the covariance c_ij, by its Cholesky factor; floors on the diagonal keep it regular."""
-    out = moments
-    for j in range(P):
-        for i in range(j, P):
-            rest = F.col(f"c{j}{i}") - sum((F.col(f"l{i}{k}") * F.col(f"l{j}{k}") for k in range(j)), F.lit(0.0))
-            out = out.withColumn(f"l{i}{j}", F.sqrt(F.greatest(rest, F.lit(FLOORS[i] ** 2))) if i == j else rest / F.col(f"l{j}{j}"))
-    for j in range(P):
-        for i in range(j, P):
-            out = out.withColumn(f"v{i}{j}", 1.0 / F.col(f"l{i}{i}") if i == j else -sum((F.col(f"l{i}{k}") * F.col(f"v{k}{j}") for k in range(j, i)), F.lit(0.0)) / F.col(f"l{i}{i}"))
-    q = {(i, j): sum((F.col(f"v{k}{i}") * F.col(f"v{k}{j}") for k in range(j, P)), F.lit(0.0)) for i, j in PAIRS}
-    log_det = 2.0 * sum(F.log(f"l{i}{i}") for i in range(P))
-    return out.select("g", log_det.alias("log_det"), "start", *[f"m{i}" for i in range(P)], *[q[i, j].alias(f"q{i}{j}") for i, j in PAIRS])
+    """g and ``ESTIMATE`` from g, start, m_i and the covariance c_ij, by elimination in place; floors on the pivots keep it regular."""
+    least = F.array(*[F.lit(f * f) for f in FLOORS])
+    start = F.struct(F.array(*[F.col(f"c{min(i, j)}{max(i, j)}") for i in range(P) for j in range(P)]).alias("a"), F.lit(0.0).alias("log_det"))
+
+    def eliminate(state: Column, k: Column) -> Column:
+        pivot = F.greatest(F.get(state["a"], k * (P + 1)), F.get(least, k))
+
+        def entry(x: Column, at: Column) -> Column:
+            i, j = F.floor(at / P).cast("int"), at % P
+            row, col = F.get(state["a"], k * P + j), F.get(state["a"], i * P + k)
+            other = F.when(i == k, row / pivot).when(j == k, -col / pivot).otherwise(x - col * row / pivot)
+            return F.when((i == k) & (j == k), 1.0 / pivot).otherwise(other)
+
+        return F.struct(F.transform(state["a"], entry).alias("a"), (state["log_det"] + F.log(pivot)).alias("log_det"))
+
+    done = moments.withColumn("e", F.aggregate(F.sequence(F.lit(0), F.lit(P - 1)), start, eliminate))
+    return done.select("g", F.col("e.log_det").alias("log_det"), "start", *[f"m{i}" for i in range(P)], *[F.get("e.a", F.lit(i * P + j)).alias(f"q{i}{j}") for i, j in PAIRS])
 
 
 def _starts(rows: DataFrame, min_rows: int) -> DataFrame:
