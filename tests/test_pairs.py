@@ -49,3 +49,8 @@ def test_plain_optional_is_one_join(spark, graph):
     got = [tuple(x or "" for x in r) for r in df.select("c", "n", "s", "m").collect()]
     assert sorted(got) == [("c1", "x", "s1", "x")] * 2 + [("c1", "x", "s2", "x")] + [("c2", "x", "s1", "x")] * 4 + [("c2", "x", "s2", "x")] * 2 + [("c3", "y", "", "")]
     assert [r["c"] for r in evaluate(A.DiffIf(LEFT, RIGHT, SAME), graph).collect()] == ["c3"]
+
+
+def test_annotated_difference_sums_by_key(spark, graph):
+    df = annotate(A.DiffIf(LEFT, RIGHT, SAME), graph, S.bag())
+    assert pairs_come_last(df) and rows(df.select("c", "n", "k")) == [("c1", "x", 0), ("c2", "x", 0), ("c3", "y", 1)]
