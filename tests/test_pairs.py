@@ -61,3 +61,8 @@ def test_annotated_optional_groups_no_pairs(spark, graph):
     got = sorted(tuple(x if x is not None else "" for x in r) for r in df.select("c", "n", "s", "m", "k").collect())
     assert pairs_come_last(df)
     assert got == [("c1", "x", "", "", 0), ("c1", "x", "s1", "x", 2), ("c1", "x", "s2", "x", 1), ("c2", "x", "", "", 0), ("c2", "x", "s1", "x", 4), ("c2", "x", "s2", "x", 2), ("c3", "y", "", "", 1)]
+
+
+def test_tree_of_a_difference_is_decoded_by_sides(spark, graph):
+    df = how(A.DiffIf(LEFT, RIGHT, SAME), graph)
+    assert pairs_come_last(df) and rows(df.select("c", "n", "poly")) == GONE
