@@ -66,3 +66,11 @@ def test_annotated_optional_groups_no_pairs(spark, graph):
 def test_tree_of_a_difference_is_decoded_by_sides(spark, graph):
     df = how(A.DiffIf(LEFT, RIGHT, SAME), graph)
     assert pairs_come_last(df) and rows(df.select("c", "n", "poly")) == GONE
+
+
+def test_tree_of_an_optional_is_decoded_by_sides(spark, graph):
+    df = how(A.OptionalIf(LEFT, RIGHT, SAME), graph)
+    assert pairs_come_last(df)
+    assert rows(df.where("s is null").select("c", "n", "poly")) == GONE
+    met = [("c1", "s1", "(q5 + q7)*q1"), ("c1", "s2", "q1*q6"), ("c2", "s1", "(q2 + q3)*(q5 + q7)"), ("c2", "s2", "(q2 + q3)*q6")]
+    assert rows(df.where("s is not null").select("c", "s", "poly")) == met
