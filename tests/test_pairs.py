@@ -1,7 +1,9 @@
 """Operators whose condition pairs many mappings with many: what is summed or decoded is so before the pairs are made."""
 
 import pytest
+from pyspark.sql import functions as F
 
+from howprov.functions import poly
 from howprov.functions import semiring as S
 from howprov.functions.formula import var
 from howprov.operators.annotated import annotate
@@ -74,3 +76,23 @@ def test_tree_of_an_optional_is_decoded_by_sides(spark, graph):
     assert rows(df.where("s is null").select("c", "n", "poly")) == GONE
     met = [("c1", "s1", "(q5 + q7)*q1"), ("c1", "s2", "q1*q6"), ("c2", "s1", "(q2 + q3)*(q5 + q7)"), ("c2", "s2", "(q2 + q3)*q6")]
     assert rows(df.where("s is not null").select("c", "s", "poly")) == met
+
+
+def test_a_pair_of_an_optional_sorts_no_array(spark, graph):
+    """Each side's text is made before the join: sorting an array for each pair isn't compiled and took most of the time."""
+    plan = how(A.OptionalIf(LEFT, RIGHT, SAME), graph)._jdf.queryExecution().optimizedPlan().toString().split("InMemoryRelation")[0]
+    assert "Join Inner" in plan and "array_sort" not in plan and "lambda" not in plan
+
+
+def test_texts_of_pairs_are_those_of_polynomials(spark):
+    """Kinds of polynomials with each other: products and differences as texts equal the texts of products and differences."""
+    a = poly.atom(F.lit("q2"))
+    kinds = {"zero": poly.constant("0"), "one": poly.constant("1"), "a": a, "odd": poly.atom(F.lit("1")), "p": poly.times(a, poly.atom(F.lit("q9"))), "s": poly.plus(a, poly.atom(F.lit("q1"))), "m": poly.minus(a, poly.atom(F.lit("q1"))), "d": poly.delta(a)}
+    row = spark.range(1).select(*[x.alias(n) for n, x in kinds.items()]).localCheckpoint()
+    ready = row.select(*[poly.with_texts(F.col(n)).alias(n) for n in kinds]).localCheckpoint()
+    ready = ready.crossJoin(ready.agg(*[poly.operand_agg(F.col(n)).alias(f"y_{n}") for n in kinds])).localCheckpoint()
+    for n in ("zero", "p", "s"):
+        x = F.col(n)
+        want = row.select(*[poly.text(poly.times(x, F.col(m))) for m in kinds], *[poly.text(poly.minus(x, F.col(m))) for m in kinds]).first()
+        got = ready.select(*[poly.product_text(x, F.col(m)) for m in kinds], *[poly.difference_text(x, F.col(f"y_{m}")) for m in kinds]).first()
+        assert [*got] == [*want], n
