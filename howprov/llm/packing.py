@@ -46,11 +46,24 @@ ODD_BYTE = re.compile("[\x7f-\xa0\xad]")
 ODD_LETTER = {chr(b): chr(256 + 33 + i) for i, b in enumerate((*range(0x7F, 0xA1), 0xAD))}
 
 
-class WordIds(dict):
+class Known(dict):
+    """Entries that stay and, in ``now``, those of the texts at hand."""
+
+    def __init__(self, *entries):
+        super().__init__(*entries)
+        self.now = {}
+
+    def __missing__(self, key):
+        return self.now[key]
+
+
+class WordIds(Known):
     """Ids of white-space-free words as little-endian bytes, ``width`` each; merges never cross white space, so a text's ids are its words' ids in turn.
 
     The first CACHED words stay; further ones are known for the texts at hand only. Words of plain letters, digits and signs are cut into
     the tokenizer's parts here and meet its merges alone, without the normaliser and splitter that take most of its time; all others go the whole way.
+    Most parts of new words are known: the first CACHED distinct ones stay too, and of a call's others each is merged once. ``gap`` stands between ids where texts of them are cut:
+    no id's last byte is 255.
     """
 
     def __init__(self, path: str):
@@ -61,7 +74,9 @@ class WordIds(dict):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         tokenizer = Tokenizer.from_str(json.dumps(spec))
-        self.encode, self.width, self.now = tokenizer.encode, 2 if tokenizer.get_vocab_size() <= 1 << 16 else 4, {}
+        self.encode, self.width = tokenizer.encode, 2 if tokenizer.get_vocab_size() <= 0xFF00 else 4
+        self.gap = b"\xff" * self.width
+        self.parts = Known({"\n": self.gap})
         self.merge = None
         model, steps = spec["model"], (spec.get("pre_tokenizer") or {}).get("pretokenizers") or [{}]
         kinds = [x.get("type") for x in (spec.get("normalizer") or {}).get("normalizers") or []]
@@ -70,9 +85,6 @@ class WordIds(dict):
             self.last = np.zeros(tokenizer.get_vocab_size(), bool)  # ids that end a part
             self.last[[i for w, i in model["vocab"].items() if w.endswith(model["end_of_word_suffix"])]] = True
 
-    def __missing__(self, word: bytes) -> bytes:
-        return self.now[word]
-
     def learn(self, new: list[bytes]) -> None:
         """Thousands of new words in one call."""
         self.now = {}
@@ -90,29 +102,34 @@ class WordIds(dict):
         if len(self) < CACHED:
             self.update(self.now)
 
-    def _keep(self, words: list[bytes], ids: np.ndarray, at: np.ndarray) -> None:
-        data, at = ids.astype(f"<u{self.width}").tobytes(), (at * self.width).tolist()
-        self.now.update(zip(words, (data[a:b] for a, b in zip(at[:-1], at[1:], strict=True)), strict=True))
+    def _cut(self, ids: np.ndarray, at: np.ndarray) -> list[bytes]:
+        """The ids between successive places of ``at``, which begins with 0 and ends with their number."""
+        return np.insert(ids.astype(f"<u{self.width}"), at[1:-1], np.array((1 << 8 * self.width) - 1, f"<u{self.width}")).tobytes().split(self.gap)
 
     def _learn_plain(self, words: list[bytes], lines: str) -> None:
-        """Parts with a blank between them, line ends too; an id that ends a part says where the next one begins."""
+        """A word's ids are those of its parts in turn."""
         parts = PLAIN_PARTS.findall(lines.lower())
-        spaced = " ".join(parts)
-        signs = np.frombuffer(spaced.encode("latin-1"), np.uint8)
-        line_ends = np.flatnonzero(signs == 10)
-        before = np.cumsum(signs == 32)[line_ends] - np.arange(len(line_ends))  # parts before each line end
+        new = list(set(parts).difference(self.parts))
+        if new:
+            self.parts.now = dict(zip(new, self._merged(" ".join(new)), strict=True))
+            if len(self.parts) < CACHED:
+                self.parts.update(self.parts.now)
+        self.now.update(zip(words, b"".join(map(self.parts.__getitem__, parts)).split(self.gap), strict=True))
+
+    def _merged(self, spaced: str) -> list[bytes]:
+        """The ids of parts with a blank between them; an id that ends a part says where the next one begins."""
         letters = spaced.encode().decode("latin-1")
         letters = letters if spaced.isascii() else ODD_BYTE.sub(lambda m: ODD_LETTER[m[0]], letters)
         ids = np.array(self.merge([letters], add_special_tokens=False)[0].ids, np.int64)
-        ends = np.append(0, np.flatnonzero(self.last[ids]) + 1)
-        self._keep(words, ids, ends[np.concatenate([[0], before, [len(parts) - len(line_ends)]])])
+        return self._cut(ids, np.append(0, np.flatnonzero(self.last[ids]) + 1))
 
     def _learn(self, words: list[bytes], texts: list[str]) -> None:
         """Each id belongs to the word that its offset lies in."""
         encoding = self.encode(" ".join(texts), add_special_tokens=False)
         ends = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)) + 1)
         owner = np.searchsorted(ends, np.fromiter((a for a, _ in encoding.offsets), np.int64, len(encoding.ids)), "right")
-        self._keep(words, np.array(encoding.ids, np.int64), np.searchsorted(owner, np.arange(len(words) + 1)))
+        if words:
+            self.now.update(zip(words, self._cut(np.array(encoding.ids, np.int64), np.searchsorted(owner, np.arange(len(words) + 1))), strict=True))
 
 
 def word_ids(path: str) -> WordIds:
