@@ -22,6 +22,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -31,6 +32,8 @@ CAPACITY, GRAIN, END_ID = 4096, 32, 2
 TOKENIZER = "word_bpe_49k.json"
 #: So many distinct words keep their ids in a worker's memory.
 CACHED = 100_000
+#: Texts of about so many bytes share one look at their distinct words.
+TOGETHER = 8 << 20
 #: About so many tokens go into one string of overhangs.
 STRING_TOKENS = 64 * CAPACITY
 
@@ -70,7 +73,7 @@ class WordIds(Known):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
-        super().__init__()
+        super().__init__({b"": b""})
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         tokenizer = Tokenizer.from_str(json.dumps(spec))
@@ -85,6 +88,15 @@ class WordIds(Known):
             self.last = np.zeros(tokenizer.get_vocab_size(), bool)  # ids that end a part
             self.last[[i for w, i in model["vocab"].items() if w.endswith(model["end_of_word_suffix"])]] = True
 
+    def of(self, distinct: list[bytes]) -> list[bytes]:
+        """The ids of different words, in turn."""
+        ids = list(map(self.get, distinct))
+        new = [w for w, known in zip(distinct, ids, strict=True) if known is None]
+        if not new:
+            return ids
+        self.learn(new)
+        return [self.now[w] if known is None else known for w, known in zip(distinct, ids, strict=True)]
+
     def learn(self, new: list[bytes]) -> None:
         """Thousands of new words in one call."""
         self.now = {}
@@ -136,19 +148,23 @@ def word_ids(path: str) -> WordIds:
     return worker_cache(f"word ids {path}", lambda: WordIds(path))
 
 
+def text_ids(words: WordIds, texts: pa.Array) -> pa.Array:
+    """The bytes of each text's ids and the end id; null text is empty. A distinct word of all texts is looked up once, and Arrow lays out the ids."""
+    split = pc.ascii_split_whitespace(pc.fill_null(texts, ""))
+    coded = split.flatten().dictionary_encode()
+    distinct = coded.dictionary.cast(pa.binary()).to_pylist()
+    ends = np.cumsum(split.value_lengths().to_numpy(), dtype=np.int64)
+    codes = np.insert(coded.indices.to_numpy(), ends, len(distinct))
+    ids = pa.array([*words.of(distinct), END_ID.to_bytes(words.width, "little")], pa.binary()).take(pa.array(codes))
+    _, offsets, values = ids.buffers()
+    at = np.frombuffer(offsets, np.int32)[np.append(0, ends + np.arange(1, len(ends) + 1))]
+    return pa.Array.from_buffers(pa.binary(), len(texts), [None, pa.py_buffer(at), values])
+
+
 def document_ids(path: str) -> Callable[[list[bytes | None]], list[bytes]]:
     """A function from texts' UTF-8 bytes (or None) to the bytes of their ids and the end id."""
     words = word_ids(path)
-    end = END_ID.to_bytes(words.width, "little")
-
-    def many(texts: list[bytes | None]) -> list[bytes]:
-        split = [t.split() if t else [] for t in texts]
-        new = set().union(*split).difference(words)
-        if new:
-            words.learn(list(new))
-        return [b"".join(map(words.__getitem__, t)) + end for t in split]
-
-    return many
+    return lambda texts: text_ids(words, pa.array(texts, pa.binary()).cast(pa.string())).to_pylist()
 
 
 def _tokenizer_path(name: str) -> str:
@@ -163,13 +179,16 @@ def tokenised(docs: DataFrame, tokenizer: str) -> DataFrame:
     """doc_id, doc_tokens (long), ids (binary: 32-bit, or 16-bit where the vocabulary allows)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        many = document_ids(path := _tokenizer_path(tokenizer))
-        width = word_ids(path).width
+        words = word_ids(_tokenizer_path(tokenizer))
         for batch in batches:
-            for at in range(0, batch.num_rows, 300):
-                part = batch.slice(at, 300)
-                ids = many(part.column(1).cast(pa.binary()).to_pylist())
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // width for x in ids], pa.int64()), pa.array(ids, pa.binary())], names=["doc_id", "doc_tokens", "ids"])
+            texts = batch.column(1).cast(pa.string())
+            size = np.cumsum(pc.fill_null(pc.binary_length(texts), 0).to_numpy(), dtype=np.int64)
+            at = 0
+            while at < len(texts):
+                end = max(at + 1, int(np.searchsorted(size, (size[at - 1] if at else 0) + TOGETHER, "right")))
+                ids = text_ids(words, texts[at:end])
+                yield pa.RecordBatch.from_arrays([batch.column(0)[at:end], pc.divide(pc.binary_length(ids).cast(pa.int64()), words.width), ids], names=["doc_id", "doc_tokens", "ids"])
+                at = end
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, doc_tokens long, ids binary")
 
