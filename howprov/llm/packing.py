@@ -32,6 +32,8 @@ CAPACITY, GRAIN, END_ID = 4096, 32, 2
 TOKENIZER = "word_bpe_49k.json"
 #: So many distinct words keep their ids in a worker's memory.
 CACHED = 100_000
+#: So many new words at most go to the merges in one call, and to the whole tokenizer, which takes more memory for a word.
+MERGED, WHOLE = 40_000, 20_000
 #: Texts of about so many bytes share one look at their distinct words.
 TOGETHER = 8 << 20
 #: About so many tokens go into one string of overhangs.
@@ -100,8 +102,8 @@ class WordIds(Known):
     def learn(self, new: list[bytes]) -> None:
         """Thousands of new words in one call."""
         self.now = {}
-        for i in range(0, len(new), 20_000):
-            words = new[i : i + 20_000]
+        for i in range(0, len(new), MERGED):
+            words = new[i : i + MERGED]
             lines = b"\n".join(words).decode()
             if self.merge is not None and PLAIN_LINES.fullmatch(lines):
                 self._learn_plain(words, lines)
@@ -110,7 +112,9 @@ class WordIds(Known):
             plain = [self.merge is not None and PLAIN_WORD.fullmatch(t) is not None for t in texts]
             if any(plain):
                 self._learn_plain([w for w, p in zip(words, plain, strict=True) if p], "\n".join(t for t, p in zip(texts, plain, strict=True) if p))
-            self._learn([w for w, p in zip(words, plain, strict=True) if not p], [t for t, p in zip(texts, plain, strict=True) if not p])
+            rest = [(w, t) for w, t, p in zip(words, texts, plain, strict=True) if not p]
+            for k in range(0, len(rest), WHOLE):
+                self._learn(*map(list, zip(*rest[k : k + WHOLE], strict=True)))
         if len(self) < CACHED:
             self.update(self.now)
 
@@ -152,7 +156,7 @@ def text_ids(words: WordIds, texts: pa.Array) -> pa.Array:
     """The bytes of each text's ids and the end id; null text is empty. A distinct word of all texts is looked up once, and Arrow lays out the ids."""
     split = pc.ascii_split_whitespace(pc.fill_null(texts, ""))
     coded = split.flatten().dictionary_encode()
-    distinct = coded.dictionary.cast(pa.binary()).to_pylist()
+    distinct = coded.dictionary.cast(pa.binary()).to_numpy(zero_copy_only=False).tolist()  # to_pylist takes ten times as long
     ends = np.cumsum(split.value_lengths().to_numpy(), dtype=np.int64)
     codes = np.insert(coded.indices.to_numpy(), ends, len(distinct))
     ids = pa.array([*words.of(distinct), END_ID.to_bytes(words.width, "little")], pa.binary()).take(pa.array(codes))

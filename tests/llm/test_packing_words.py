@@ -43,8 +43,8 @@ def test_a_repeated_word_is_looked_up_once(monkeypatch):
 def test_ids_are_the_tokenizers_wherever_texts_are_cut_apart(spark, monkeypatch):
     from tokenizers import Tokenizer
 
-    monkeypatch.setattr(packing, "CACHED", 40)
-    monkeypatch.setattr(packing, "TOGETHER", 300)
+    for name, value in (("CACHED", 40), ("TOGETHER", 300), ("MERGED", 9), ("WHOLE", 3)):
+        monkeypatch.setattr(packing, name, value)
     whole, rng = Tokenizer.from_file(packing._tokenizer_path(packing.TOKENIZER)), random.Random(5)
     signs, gaps = "abcdeABÀÖßéü019.,'-中", [" ", "\n", "\t", "\r\n", "\x0b", "\x0c", "  ", "\x1c", "\x85", "\xa0", "\u3000"]
     word = lambda: "".join(rng.choice(signs) for _ in range(rng.randint(1, 5)))
